@@ -1,12 +1,13 @@
-"""Sessions, and how the package's code reaches the executors."""
+"""Sessions, staged tables, and how the package's code reaches the executors."""
 
 from __future__ import annotations
 
 import tempfile
+import uuid
 import zipfile
 from pathlib import Path
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
 
 
 def ship(spark: SparkSession) -> SparkSession:
@@ -27,3 +28,33 @@ def local_session(cores: str = "*", partitions: int = 8) -> SparkSession:
     """A session for tests and trials on one machine."""
     builder = SparkSession.builder.master(f"local[{cores}]").config("spark.sql.shuffle.partitions", str(partitions)).config("spark.ui.enabled", "false")
     return builder.config("spark.sql.session.timeZone", "UTC").config("spark.ui.showConsoleProgress", "false").config("spark.driver.memory", "8g").getOrCreate()
+
+
+def shared_folder(spark: SparkSession) -> str:
+    """The folder that all executors share (spark.checkpoint.dir). Only where none is set, as in tests, a local one is made."""
+    sc = spark.sparkContext
+    found = spark.conf.get("spark.checkpoint.dir", None) or sc.getCheckpointDir()
+    if not found:
+        sc.setCheckpointDir(tempfile.mkdtemp(prefix="topsieve-"))
+        found = sc.getCheckpointDir()
+    return found.rstrip("/")
+
+
+def staging_path(spark: SparkSession, name: str) -> str:
+    return f"{shared_folder(spark)}/topsieve-{name}-{uuid.uuid4().hex}"
+
+
+def materialise(df: DataFrame, name: str) -> DataFrame:
+    """Writes df as a Parquet table into the shared folder and reads it back: cuts the lineage, survives lost executors."""
+    path = staging_path(df.sparkSession, name)
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def drop_tables(spark: SparkSession, name: str) -> None:
+    """Deletes the tables that materialise() wrote under this name, once their readers are done."""
+    jvm, conf = spark._jvm, spark._jsc.hadoopConfiguration()
+    root = jvm.org.apache.hadoop.fs.Path(shared_folder(spark))
+    fs = root.getFileSystem(conf)
+    for status in fs.globStatus(jvm.org.apache.hadoop.fs.Path(root, f"topsieve-{name}-*")) or []:
+        fs.delete(status.getPath(), True)
