@@ -49,12 +49,14 @@ class RunWriter:
         self.expected = expected
         self.width = self.sizing.width(expected, 0)
 
-    def _upto(self, table: pa.Table, low: int = 0) -> int:
-        """Rows of a sorted slice that are not behind the cutoff."""
-        high = table.num_rows
+    def _upto(self, key, low: int, high: int) -> int:
+        """Rows of a sorted slice, of its first `high`, that are not behind the cutoff; the first `low` are known not to be."""
+        model, bound = self.model, self.by.bound
+        if model.cutoff is None or high <= low or not model.eliminates(bound(key(high - 1))):
+            return high
         while low < high:
             mid = (low + high) // 2
-            if self.model.eliminates(self.by.bound(self.by.key_at(table, mid))):
+            if model.eliminates(bound(key(mid))):
                 high = mid
             else:
                 low = mid + 1
@@ -62,26 +64,28 @@ class RunWriter:
 
     def write(self, table: pa.Table) -> pa.Table:
         """The part of a sorted slice that goes to the run."""
-        n = table.num_rows
-        end = self._upto(table) if "spill" in self.filter_at else n
-        end = min(end, max(0, self.cap - self.written))
+        columns = [table.column(c).combine_chunks() for c, _ in self.by.directions()]
+        key = lambda i: tuple([c[i].as_py() for c in columns])
+        n, test = table.num_rows, "spill" in self.filter_at
+        end = min(self._upto(key, 0, n) if test else n, max(0, self.cap - self.written))
         at, pending = 0, []
         while self.width and at + self.width - self.since <= end:
             at += self.width - self.since
-            key = self.by.key_at(table, at - 1)
+            last = key(at - 1)
             rows = self.sizing.reported(self.width) if isinstance(self.sizing, Estimated) else self.width
-            self.buckets.append((key, rows, self.run))
+            self.buckets.append((last, rows, self.run))
             self.closed += 1
             self.since = 0
             if self.refine:
-                self.model.add(self.by.bound(key), rows)
-                if "spill" in self.filter_at:
-                    end = min(end, self._upto(table, at))
+                before = self.model.cutoff
+                self.model.add(self.by.bound(last), rows)
+                if test and self.model.cutoff is not before:
+                    end = self._upto(key, at, end)
             else:
-                pending.append((key, rows))
+                pending.append((last, rows))
             self.width = self.sizing.width(self.expected, self.closed)
-        for key, rows in pending:
-            self.model.add(self.by.bound(key), rows)
+        for last, rows in pending:
+            self.model.add(self.by.bound(last), rows)
         self.since += end - at
         self.written += end
         self.count.dropped_spill += n - end
