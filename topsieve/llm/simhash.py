@@ -14,7 +14,7 @@ from .common import blank_words, materialise
 from .components import connected
 
 #: Fingerprints that one shard of the tree should hold; fingerprints the top of the tree is fitted on, for each shard and in all.
-LEAF, SAMPLE_PER_LEAF, SAMPLE_MOST = 8192, 64, 1 << 20
+LEAF, SAMPLE_PER_LEAF, SAMPLE_MOST = 1 << 16, 1024, 1 << 20
 #: Shards of at most so many fingerprints are compared directly.
 DIRECT = 192
 _SEED = 42
@@ -104,13 +104,14 @@ class Tree:
         return cls(vantage, threshold, depth)
 
     def route(self, fp: np.ndarray, margin: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """(row, shard, home): every fingerprint's own shard, and the shards that a ball of `margin` around it reaches by the triangle bound."""
+        """(row, shard, home): every fingerprint's own shard, and the shards it must ask. Of two fingerprints that a threshold parts, the inner one asks the outer one's side, if
+        a ball of `margin` around it reaches there (the triangle bound); so each pair meets once. A guest goes wherever its ball reaches."""
         row, node, home = np.arange(len(fp)), np.zeros(len(fp), np.int64), np.ones(len(fp), bool)
         for _ in range(self.depth):
             d = distance(fp[row], self.vantage[node]).astype(np.int64)
             t = self.threshold[node]
-            left, right = d - margin <= t, d + margin > t
-            row, node, home = (np.concatenate([x[left], y[right]]) for x, y in ((row, row), (2 * node + 1, 2 * node + 2), (home & (d <= t), home & (d > t))))
+            left, right = np.where(home, d, d - margin) <= t, d + margin > t
+            row, node, home = (np.concatenate([x[left], y[right]]) for x, y in ((row, row), (2 * node + 1, 2 * node + 2), (home, home & (d > t))))
         return row, node - ((1 << self.depth) - 1), home
 
 
@@ -137,20 +138,25 @@ def links(fp: np.ndarray, home: np.ndarray, radius: int, margin: int) -> np.ndar
             while not np.array_equal(label, up := label[label]):
                 label = up
 
-    stack = [(np.flatnonzero(home), np.arange(len(fp)), 0)]
+    stack = [(np.flatnonzero(home), np.flatnonzero(~home), 0)]
     while stack:
-        own, asks, level = stack.pop()
+        own, guests, level = stack.pop()
         if not len(own):
             continue
         if len(own) > DIRECT and level < 40:
-            d_own, d_asks = distance(fp[own], fp[own[len(own) // 2]]), distance(fp[asks], fp[own[len(own) // 2]])
+            vantage = fp[own[len(own) // 2]]
+            d_own, d_guests = distance(fp[own], vantage), distance(fp[guests], vantage)
             t = _split(d_own)
             inside = d_own <= t
-            near, far = d_asks - margin <= t, d_asks + margin > t
-            # deeper only where the halves together ask less than the whole
-            if inside.any() and not inside.all() and inside.sum() * near.sum() + (~inside).sum() * far.sum() < 0.9 * len(own) * len(asks):
-                stack += [(own[inside], asks[near], level + 1), (own[~inside], asks[far], level + 1)]
+            inner, outer = own[inside], own[~inside]
+            near = guests[d_guests - margin <= t]
+            far = np.concatenate([guests[d_guests + margin > t], own[inside & (d_own + margin > t)]])
+            # deeper only where the halves together compare less than the whole
+            cost = len(inner) * (len(inner) + len(near)) + len(outer) * (len(outer) + len(far))
+            if len(inner) and len(outer) and cost < 0.95 * len(own) * (len(own) + len(guests)):
+                stack += [(inner, near, level + 1), (outer, far, level + 1)]
                 continue
+        asks = np.concatenate([own, guests])
         step = max(1, (1 << 20) // len(own))
         for at in range(0, len(asks), step):
             some = asks[at : at + step]
