@@ -2,11 +2,10 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession
 
+from topsieve.session import drop_tables, materialise, shared_folder  # noqa: F401
+
 #: The words "[^\x00-\x2F\x3A-\x60\x7B-\x7F]+" of a text whose A-Z are lower-cased: every byte outside 0-9, a-z and UTF-8 sequences parts words.
 _KEEP = {*b"0123456789abcdefghijklmnopqrstuvwxyz", *range(0x80, 0x100)}
 ALNUM_TABLE = bytes((c + 32 if 0x41 <= c <= 0x5A else c) if (c in _KEEP or 0x41 <= c <= 0x5A) else 0x20 for c in range(256))
@@ -22,32 +21,5 @@ def blank_words(text: bytes | None) -> list[bytes]:
     return text.lower().split() if text else []
 
 
-def shared_folder(spark: SparkSession) -> str:
-    """The folder that all executors share (spark.checkpoint.dir). Only where none is set, as in tests, a local one is made."""
-    sc = spark.sparkContext
-    found = spark.conf.get("spark.checkpoint.dir", None) or sc.getCheckpointDir()
-    if not found:
-        sc.setCheckpointDir(tempfile.mkdtemp(prefix="topsieve-"))
-        found = sc.getCheckpointDir()
-    return found.rstrip("/")
-
-
-def materialise(df: DataFrame, name: str) -> DataFrame:
-    """Writes df as a Parquet table into the shared folder and reads it back: cuts the lineage, survives lost executors."""
-    spark = df.sparkSession
-    path = f"{shared_folder(spark)}/topsieve-{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
-def drop_tables(spark: SparkSession, name: str) -> None:
-    """Deletes the tables that materialise() wrote under this name, once their readers are done."""
-    jvm, conf = spark._jvm, spark._jsc.hadoopConfiguration()
-    root = jvm.org.apache.hadoop.fs.Path(shared_folder(spark))
-    fs = root.getFileSystem(conf)
-    for status in fs.globStatus(jvm.org.apache.hadoop.fs.Path(root, f"topsieve-{name}-*")) or []:
-        fs.delete(status.getPath(), True)
-
-
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")

@@ -5,15 +5,22 @@ from __future__ import annotations
 import uuid
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import bpe, chat_format, compaction, crf_lang, decontaminate, html_extract, kdtree, licenses, quality, simhash
 from .common import shared_folder, table
 
 RANKS = "byte_bpe_50k.tiktoken"
-GOOD = (F.col("quality") == 1) & (F.col("toxic") == 0)
-HELD_OUT = F.pmod(F.crc32(F.col("id").cast("string")), F.lit(3)) == 1
+
+
+def good() -> Column:
+    """Labels of documents to keep."""
+    return (F.col("quality") == 1) & (F.col("toxic") == 0)
+
+
+def held_out() -> Column:
+    return F.pmod(F.crc32(F.col("id").cast("string")), F.lit(3)) == 1
 
 
 def op1_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -32,7 +39,7 @@ def op3_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_importance_resampling(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return quality.resample(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"), GOOD)
+    return quality.resample(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"), good())
 
 
 def op5_simhash_vptree(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -63,9 +70,9 @@ def op8_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op9_crf_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
-    model = crf_lang.train(docs, where=~HELD_OUT)
+    model = crf_lang.train(docs, where=~held_out())
     found = crf_lang.identify(docs, model).withColumn("id", F.col("doc_id"))
-    return found.select("doc_id", F.coalesce(HELD_OUT, F.lit(False)).alias("held_out"), "lang_pred", "score")
+    return found.select("doc_id", F.coalesce(held_out(), F.lit(False)).alias("held_out"), "lang_pred", "score")
 
 
 def op10_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
