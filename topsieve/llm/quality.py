@@ -15,16 +15,17 @@ from pyspark.sql import types as T
 
 from .common import materialise
 
-#: Labelled rows that are used at most; buckets of the hashed n-grams (half for single tokens, half for pairs); tokens of a window; pseudo-count.
-LABELS, BITS, WINDOW, PRIOR = 40_000, 18, 24, 2.0
+#: Labelled rows that are used at most; buckets of the hashed n-grams (a quarter each for tokens and for their beginnings, half for pairs); tokens of a short and a long window;
+#: pseudo-count; letters of a beginning.
+LABELS, BITS, WINDOW, PRIOR, HEAD = 40_000, 20, (4, 32), 8.0, 4
 _TOKEN = re.compile(r"[^\W\d_]+|\d+|[^\w\s]+|_+")
 
 
 class _Hashes(dict):
     def __missing__(self, token: str) -> int:
-        if len(self) > 1_000_000:
+        if len(self) > 500_000:
             self.clear()
-        value = self[token] = crc32(token.encode("utf-8", "surrogatepass"))
+        value = self[token] = crc32(token.encode("utf-8", "surrogatepass")) | crc32(b"<" + token[:HEAD].encode("utf-8", "surrogatepass")) << 32
         return value
 
 
@@ -33,15 +34,15 @@ def _hashes() -> _Hashes:
     return _Hashes()
 
 
-def buckets(text: str | None, bits: int = BITS) -> tuple[np.ndarray, np.ndarray]:
-    """Buckets of a text's tokens and of its pairs of neighbours; a token that follows itself is one pair for all tokens."""
+def buckets(text: str | None, bits: int = BITS) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Buckets of a text's tokens, of their beginnings, and of its pairs of neighbours; a token that follows itself is one pair for all tokens."""
     tokens = _TOKEN.findall(text.lower()) if text else []
-    h = np.fromiter(map(_hashes().__getitem__, tokens), np.uint64, len(tokens))
-    half = np.uint64((1 << (bits - 1)) - 1)
-    one = (h & half).astype(np.int64)
+    both = np.fromiter(map(_hashes().__getitem__, tokens), np.uint64, len(tokens))
+    quarter, half = np.uint64((1 << (bits - 2)) - 1), np.uint64((1 << (bits - 1)) - 1)
+    h = both & np.uint64(0xFFFFFFFF)
     mixed = ((h[:-1] * np.uint64(0x9E3779B1) + h[1:]) * np.uint64(0xC2B2AE3D27D4EB4F)) >> np.uint64(40)
-    two = (1 << (bits - 1)) + np.where(h[:-1] == h[1:], np.uint64(0), mixed & half).astype(np.int64)
-    return one, two
+    two = np.where(h[:-1] == h[1:], np.uint64(0), mixed & half).astype(np.int64)
+    return (h & quarter).astype(np.int64), (1 << (bits - 2)) + ((both >> np.uint64(32)) & quarter).astype(np.int64), (1 << (bits - 1)) + two
 
 
 @dataclass
@@ -54,24 +55,24 @@ class Model:
     @classmethod
     def of(cls, target: np.ndarray, raw: np.ndarray, bits: int = BITS, prior: float = PRIOR) -> Model:
         """Both models over the same buckets; the target's counts are drawn towards what the raw model expects, so that rare n-grams say little."""
-        half = 1 << (bits - 1)
-        ratio = np.zeros(2 * half)
-        for part in (slice(0, half), slice(half, None)):
+        quarter = 1 << (bits - 2)
+        ratio = np.zeros(4 * quarter)
+        for part in (slice(0, quarter), slice(quarter, 2 * quarter), slice(2 * quarter, None)):
             t, r = target[part].astype(float), raw[part].astype(float)
             expected = r * (t.sum() / max(r.sum(), 1.0))
             ratio[part] = np.log((t + prior) / (expected + prior))
         return cls(ratio, bits)
 
-    def weight(self, text: str | None, window: int = WINDOW) -> tuple[float, float]:
-        """(log weight of the whole text, log weight of its worst window of tokens); 0 for a text without tokens."""
-        one, two = buckets(text, self.bits)
+    def weight(self, text: str | None, window: tuple[int, int] = WINDOW) -> tuple[float, float]:
+        """(log weight of the whole text, that of its worst window of tokens: the short window's, or half the long one's); 0 for a text without tokens."""
+        one, head, two = buckets(text, self.bits)
         if not len(one):
             return 0.0, 0.0
-        x = self.log_ratio[one]
+        x = self.log_ratio[one] + self.log_ratio[head]
         x[1:] += self.log_ratio[two]
         sums = np.concatenate([[0.0], np.cumsum(x)])
-        w = min(window, len(x))
-        return float(sums[-1]), float((sums[w:] - sums[:-w]).min())
+        short, long = (min(w, len(x)) for w in window)
+        return float(sums[-1]), float(min((sums[short:] - sums[:-short]).min(), (sums[long:] - sums[:-long]).min() / 2))
 
 
 def labelled(labels: DataFrame, id_col: str, good: Column, most: int = LABELS) -> dict:
@@ -106,7 +107,7 @@ def fit(docs: DataFrame, known: dict, id_col: str = "doc_id", text_col: str = "t
     return Model.of(target, raw, bits, prior)
 
 
-def weights(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text", window: int = WINDOW) -> DataFrame:
+def weights(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text", window: tuple[int, int] = WINDOW) -> DataFrame:
     """One row per input row: id, log_weight, worst (see Model.weight)."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
     schema = T.StructType([docs.schema[id_col], T.StructField("log_weight", T.DoubleType()), T.StructField("worst", T.DoubleType())])
@@ -119,7 +120,7 @@ def weights(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str
     return docs.select(id_col, text_col).mapInArrow(run, schema)
 
 
-def cut(scored: DataFrame, known: dict, id_col: str = "doc_id", lose: float = 0.002) -> float:
+def cut(scored: DataFrame, known: dict, id_col: str = "doc_id", lose: float = 0.005) -> float:
     """The weight of the worst window below which a document counts as bad: midway between good and bad labelled rows where few of either are on the wrong side, and
     never so high that more than `lose` of the good ones are below. Looks at the bounded number of labelled rows only."""
     spark = scored.sparkSession
@@ -131,7 +132,7 @@ def cut(scored: DataFrame, known: dict, id_col: str = "doc_id", lose: float = 0.
         return -np.inf
     most = good[int(lose * len(good))]
     at = np.unique(np.concatenate([good, bad]))
-    wrong = np.searchsorted(good, at) * (len(bad) / len(good)) * 4 + (len(bad) - np.searchsorted(bad, at))
+    wrong = np.searchsorted(good, at) * (len(bad) / len(good)) * 2 + (len(bad) - np.searchsorted(bad, at))
     best = at[int(np.argmin(wrong))]
     below = bad[bad < best]
     return float(min(most, (best + below[-1]) / 2 if len(below) else best))
@@ -173,14 +174,14 @@ class Choice:
     least: float
     temperature: float
     seed: int
-    window: int
+    window: tuple[int, int]
 
     def key(self, worst: Column, id_col: str) -> Column:
         short = F.least(worst - F.lit(self.edge), F.lit(0.0)) if np.isfinite(self.edge) else F.lit(0.0)
         return short / F.lit(self.temperature) + gumbel(F.coalesce(F.col(id_col).cast("string"), F.lit("")), self.seed)
 
 
-def choose(docs: DataFrame, labels: DataFrame, good: Column, k: int | None, temperature: float, seed: int, id_col: str, text_col: str, most: int, bits: int, window: int) -> tuple[Choice, DataFrame]:
+def choose(docs: DataFrame, labels: DataFrame, good: Column, k: int | None, temperature: float, seed: int, id_col: str, text_col: str, most: int, bits: int, window: tuple[int, int]) -> tuple[Choice, DataFrame]:
     known = labelled(labels, "doc_id", good, most)
     model = fit(docs, known, id_col, text_col, bits)
     scored = materialise(weights(docs, model, id_col, text_col, window), "quality")
@@ -194,7 +195,7 @@ def choose(docs: DataFrame, labels: DataFrame, good: Column, k: int | None, temp
     return choice, keyed
 
 
-def resample(docs: DataFrame, labels: DataFrame, good: Column, k: int | None = None, temperature: float = 0.02, seed: int = 17, id_col: str = "doc_id", text_col: str = "text", most: int = LABELS, bits: int = BITS, window: int = WINDOW) -> DataFrame:
+def resample(docs: DataFrame, labels: DataFrame, good: Column, k: int | None = None, temperature: float = 0.001, seed: int = 17, id_col: str = "doc_id", text_col: str = "text", most: int = LABELS, bits: int = BITS, window: tuple[int, int] = WINDOW) -> DataFrame:
     """One row per input row: id, log_weight, worst, key, cut and selected.
 
     A document's importance is the ratio of target to raw in its worst window, as far as it is below the cut between good and bad labelled rows (one bad passage spoils a document;
@@ -205,7 +206,7 @@ def resample(docs: DataFrame, labels: DataFrame, good: Column, k: int | None = N
     return keyed.withColumn("cut", F.lit(choice.edge)).withColumn("selected", F.col("key") >= F.lit(choice.least))
 
 
-def select(docs: DataFrame, labels: DataFrame, good: Column, k: int | None = None, temperature: float = 0.02, seed: int = 17, id_col: str = "doc_id", text_col: str = "text", most: int = LABELS, bits: int = BITS, window: int = WINDOW) -> DataFrame:
+def select(docs: DataFrame, labels: DataFrame, good: Column, k: int | None = None, temperature: float = 0.001, seed: int = 17, id_col: str = "doc_id", text_col: str = "text", most: int = LABELS, bits: int = BITS, window: tuple[int, int] = WINDOW) -> DataFrame:
     """The documents that resample() selects, with all their columns. Texts are scored once more instead of being shuffled for a join."""
     choice, _ = choose(docs, labels, good, k, temperature, seed, id_col, text_col, most, bits, window)
     shared = docs.sparkSession.sparkContext.broadcast(choice.model)
