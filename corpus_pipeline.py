@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from topsieve.llm import bpe, crf_lang, decontaminate, quality, simhash
 from topsieve.llm.common import shared_folder, table
-from topsieve.llm.registry import GOOD, RANKS
+from topsieve.llm.registry import RANKS, good
 
 #: A document whose best language gets less than this share of its words' posteriors is rejected, as are texts without letters.
 LEAST_SHARE = 0.35
@@ -22,7 +22,7 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def clean(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Keeps the documents that importance resampling selects; rejects the like of labelled low quality and toxic ones."""
-    return quality.select(docs, table(spark, sf_dir, "labels"), GOOD)
+    return quality.select(docs, table(spark, sf_dir, "labels"), good())
 
 
 def unique(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
