@@ -25,7 +25,7 @@ def runs(n: int, k: int, m: int, buckets: int) -> list[dict]:
                 break
             model.add(key, width)
         after = 1.0 if model.cutoff is None else model.cutoff
-        out.append({"run": len(out) + 1, "remaining": remaining, "cutoff_before": before, "fill": fill, "rows": fill * min(1.0, after / before), "cutoff_after": after, "deciles": [before * j / 10 for j in range(1, 10) if before * j / 10 <= after]})
+        out.append({"run": len(out) + 1, "remaining": remaining, "cutoff_before": before, "fill": fill, "rows": fill * min(1.0, after / before), "cutoff_after": after, "deciles": [d for j in range(1, 10) if (d := before * j * m / 10 / fill) <= after]})
         remaining -= used
     return out
 
