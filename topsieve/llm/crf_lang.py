@@ -145,6 +145,8 @@ class Tagger:
 
     def tag(self, texts: list[str | None], each: bool = False) -> tuple[np.ndarray, np.ndarray, np.ndarray | None]:
         """Sums of posteriors per text, words per text and, if asked for, the most likely label of each word."""
+        if not self.labels:
+            return np.zeros((len(texts), 0)), np.zeros(len(texts), np.int64), np.zeros(0, np.int64)
         flat, size = _flat(texts)
         ids = self.rows_of(flat)
         word = np.flatnonzero(ids > 1)
@@ -177,7 +179,7 @@ def fit(rows: list[tuple[str, str]], rounds: int = 20, rate: float = 0.3, ridge:
     sequences at once by Adam."""
     labels = sorted({lang for _, lang in rows})
     if not labels:
-        return Tagger([], np.zeros((0, 0)), np.zeros((0, 0)), np.zeros(0))
+        return Tagger([], np.zeros((0, 0)), np.zeros((0, 0)), np.zeros(0))  # finds no language
     flat, size = _flat(text for text, _ in rows)
     words = sorted({w for w in flat if w != _END and (w.isascii() or has_letter(w))})
     number = {w: i + 2 for i, w in enumerate(words)} | {_END: 0}

@@ -147,6 +147,11 @@ LABELLED = [
     [(0, 2, 0, -1, 0), (1, 5, 0, 1, 1), (1, 1, 0, 1, 0), (1, 40, 30, 1, 0), (0, 60, 0, -1, 0), (1, 2, 0, 1, 0), (0, 35, 1, -1, 0), (0, 90, 0, -1, 0)],
     [(1, 4, 0, 1, 1), (1, 2, 0, 1, 1), (1, 25, 0, 1, 0), (0, 4, 4, 1, 0), (0, 3, 3, 1, 0), (0, 5, 5, 1, 0)],
     [(1, 8, 0, 1, 1), (1, 120, 4, 1, 0), (0, 2, 2, 1, 0), (0, 200, 10, -1, 0), (0, 45, 0, -1, 1), (0, 6, 0, -1, 0)],
+    [(0, 2, 2, -1, 0), (1, 5, 0, 1, 1), (1, 9, 2, 1, 0), (1, 3, 0, 1, 0), (1, 14, 5, 1, 0), (1, 6, 2, 1, 0), (1, 30, 9, 1, 0), (0, 12, 0, -1, 0)],
+    [(0, 7, 0, -1, 0), (1, 4, 1, 1, 1), (1, 11, 4, 1, 0), (1, 2, 0, 1, 0), (1, 1, 0, 1, 0), (0, 4, 4, -1, 0), (1, 8, 3, 1, 0), (0, 16, 0, -1, 0)],
+    [(0, 3, 3, -1, 0), (1, 5, 0, 1, 1), (1, 30, 0, 1, 0), (1, 6, 0, 1, 0)],
+    [(1, 7, 0, 1, 1), (1, 4, 0, 1, 0)],
+    [(1, 7, 0, 1, 1), (1, 14, 0, 1, 0)],
     # no element says what is what
     [(0, 1, 1, 0, 0), (0, 2, 2, 0, 0), (0, 8, 8, 0, 0), (1, 7, 0, 0, 1), (1, 60, 1, 0, 0), (1, 12, 0, 0, 0), (1, 95, 5, 0, 0), (0, 10, 6, 0, 0), (0, 3, 3, 0, 0), (0, 9, 0, 0, 0)],
     [(0, 4, 0, 0, 0), (0, 5, 5, 0, 0), (1, 8, 0, 0, 1), (1, 30, 0, 0, 0), (1, 22, 0, 0, 0), (1, 45, 3, 0, 0), (0, 6, 3, 0, 0), (0, 4, 4, 0, 0), (0, 5, 0, 0, 0)],
