@@ -12,6 +12,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
+from .common import slices
+
 #: Texts of more code points than this are cut into pieces before they are encoded.
 PIECE = 1 << 16
 _SAFE = re.compile(r"(?<=\S)(?=\s)")
@@ -69,7 +71,7 @@ def encode_documents(docs: DataFrame, rank_path: str, pattern: str, id_col: str
         import numpy as np
 
         enc = encoding(rank_path, pattern)
-        for batch in batches:
+        for batch in (part for whole in batches for part in slices(whole, 1)):
             counts, lists, digests, back = [], [], [], []
             for text in batch.column(1).to_pylist():
                 ids = encode(text, enc)

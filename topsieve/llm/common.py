@@ -21,5 +21,20 @@ def blank_words(text: bytes | None) -> list[bytes]:
     return text.lower().split() if text else []
 
 
+def slices(batch, column: int, most: int = 2 << 20):
+    """Parts of a record batch with about `most` bytes of text in a column (or one row), so that few texts are Python objects at a time."""
+    import pyarrow.compute as pc
+
+    size = pc.fill_null(pc.binary_length(batch.column(column)), 0).to_pylist()
+    at = total = 0
+    for i, n in enumerate(size):
+        if total and total + n > most:
+            yield batch.slice(at, i - at)
+            at, total = i, 0
+        total += n
+    if at < len(size):
+        yield batch.slice(at)
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")

@@ -13,10 +13,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import alnum_words
+from .common import alnum_words, slices
 
 #: Words of a window; words of training text in one suffix array; bytes of benchmark text that one broadcast holds.
-WINDOW, SHARD_WORDS, BLOCK_BYTES = 10, 1 << 20, 16 << 20
+WINDOW, SHARD_WORDS, BLOCK_BYTES = 10, 1 << 18, 16 << 20
 
 
 @dataclass
@@ -118,7 +118,7 @@ def longest(words, ends, at, block: TestBlock, query) -> np.ndarray:
 def _shards(batches: Iterator[pa.RecordBatch], most: int) -> Iterator[tuple[list, list]]:
     """Rows as (row number in the shard -> key, words), in shards of about `most` words; a document is never cut."""
     keys, texts, size = [], [], 0
-    for batch in batches:
+    for batch in (part for whole in batches for part in slices(whole, 1)):
         for key, text in zip(batch.column(0).to_pylist(), batch.column(1).cast(pa.binary()).to_pylist(), strict=True):
             words = alnum_words(text)
             keys.append(key)
@@ -252,7 +252,7 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, text_col: str = "text",
                 at += batch.num_rows
                 yield batch.filter(mask)
 
-        for batch in batches:
+        for batch in (part for whole in batches for part in slices(whole, place)):
             found = [alnum_words(t) for t in batch.column(place).cast(pa.binary()).to_pylist()]
             held.append(batch)
             texts += found

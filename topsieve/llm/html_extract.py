@@ -13,6 +13,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
+from .common import slices
+
 #: HTML elements that start a new block; whose content is no text; without end tag.
 BLOCKS = frozenset("address article aside blockquote body caption center dd details dialog dir div dl dt fieldset figcaption figure footer form frameset h1 h2 h3 h4 h5 h6 head header hgroup hr html legend li main menu nav ol p pre section summary table tbody td tfoot th thead title tr ul".split())
 RAW = frozenset("script style noscript template textarea title iframe object svg math select button option canvas audio video noembed noframes".split())
@@ -228,7 +230,7 @@ def extract(pages: DataFrame, id_cols: tuple[str, ...] = ("page_id", "url"), htm
     schema = T.StructType([*(pages.schema[c] for c in id_cols), T.StructField("text", T.StringType()), T.StructField("n_chars", T.LongType())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in (part for whole in batches for part in slices(whole, len(id_cols))):
             texts = [main_text(page, tree) for page in batch.column(len(id_cols)).to_pylist()]
             yield pa.RecordBatch.from_arrays([*batch.columns[: len(id_cols)], pa.array(texts, pa.string()), pa.array(list(map(len, texts)), pa.int64())], [f.name for f in schema])
 

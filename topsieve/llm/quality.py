@@ -13,7 +13,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import materialise
+from .common import materialise, slices
 
 #: Labelled rows that are used at most; buckets of the hashed n-grams (a quarter each for tokens and for their beginnings, half for pairs); tokens of a short and a long window;
 #: pseudo-count; letters of a beginning.
@@ -23,7 +23,7 @@ _TOKEN = re.compile(r"[^\W\d_]+|\d+|[^\w\s]+|_+")
 
 class _Hashes(dict):
     def __missing__(self, token: str) -> int:
-        if len(self) > 500_000:
+        if len(self) > 100_000:
             self.clear()
         value = self[token] = crc32(token.encode("utf-8", "surrogatepass")) | crc32(b"<" + token[:HEAD].encode("utf-8", "surrogatepass")) << 32
         return value
@@ -88,7 +88,7 @@ def fit(docs: DataFrame, known: dict, id_col: str = "doc_id", text_col: str = "t
 
     def count(batches):
         target, raw = np.zeros(1 << bits, np.int64), np.zeros(1 << bits, np.int64)
-        for batch in batches:
+        for batch in (part for whole in batches for part in slices(whole, 1)):
             for key, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                 b = np.concatenate(buckets(text, bits))
                 if len(b):
@@ -113,7 +113,7 @@ def weights(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str
     schema = T.StructType([docs.schema[id_col], T.StructField("log_weight", T.DoubleType()), T.StructField("worst", T.DoubleType())])
 
     def run(batches):
-        for batch in batches:
+        for batch in (part for whole in batches for part in slices(whole, 1)):
             got = [shared.value.weight(text, window) for text in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([a for a, _ in got], pa.float64()), pa.array([b for _, b in got], pa.float64())], [f.name for f in schema])
 
@@ -213,7 +213,7 @@ def select(docs: DataFrame, labels: DataFrame, good: Column, k: int | None = Non
     place, name = docs.columns.index(text_col), "__topsieve_worst"
 
     def run(batches):
-        for batch in batches:
+        for batch in (part for whole in batches for part in slices(whole, place)):
             worst = [shared.value.weight(text, window)[1] for text in batch.column(place).to_pylist()]
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(worst, pa.float64())], [*batch.schema.names, name])
 

@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import blank_words, materialise
+from .common import blank_words, materialise, slices
 from .components import connected
 
 #: Fingerprints that one shard of the tree should hold; fingerprints the top of the tree is fitted on, for each shard and in all.
@@ -62,7 +62,7 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     schema = T.StructType([T.StructField(id_col, docs.schema[id_col].dataType), T.StructField("fp", T.ArrayType(T.LongType(), False))])
 
     def run(batches):
-        for batch in batches:
+        for batch in (part for whole in batches for part in slices(whole, 1)):
             out = []
             for text in batch.column(1).cast(pa.binary()).to_pylist():
                 out.append(fingerprint(shingle_hashes(text, shingle), words))
