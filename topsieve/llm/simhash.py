@@ -218,7 +218,8 @@ def deduplicate(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     named = docs.where(F.col(id_col).isNotNull())
     groups = near_duplicates(named, id_col, text_col, **options)
     keep = materialise(groups.where(F.col(id_col) == F.col("component_id")).groupBy(F.col(id_col).alias("__keep")).agg(F.count("*").alias("__n")), "simhash")
-    out = named.join(keep, F.col(id_col) == F.col("__keep"))
+    # the list of kept ids grows with the documents: both sides are dealt out by id at every size, never broadcast
+    out = named.join(keep.hint("merge"), F.col(id_col) == F.col("__keep"))
     if keep.where("__n > 1").limit(1).count():
         out = out.dropDuplicates([id_col])
     return out.select(docs.columns).unionByName(docs.where(F.col(id_col).isNull()))
