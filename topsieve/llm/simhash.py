@@ -196,12 +196,11 @@ def linked(nodes: DataFrame, radius: int, margin: int | None = None, words: int
     return nodes.select("node", "fp").mapInArrow(route, "shard long, node long, fp array<long>, home boolean").groupBy("shard").applyInArrow(search, "a long, b long")
 
 
-def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 5, words: int = 4, radius: int = 44, margin: int | None = 12, leaf: int = LEAF) -> DataFrame:
+def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 5, words: int = 4, radius: int = 44, margin: int | None = None, leaf: int = LEAF) -> DataFrame:
     """One row per input row: id, fp (array<long>) and component_id, the smallest id whose fingerprint can be reached over links.
 
-    Defaults: five-word shingles, 256 bits, at most 44 differing bits (sets of equal size and Jaccard similarity 0.8 differ in 39 on average), routing with a
-    margin of 12 bits instead of 44 (two fingerprints 44 bits apart differ by 6.6 bits in the standard deviation of their distances to
-    a vantage point). With margin=None routing is exact. Copies have one fingerprint and are joined before anything is compared. Null texts
+    Decides by fingerprints alone: at the defaults (five-word shingles, 256 bits, at most 44 differing bits) sets of Jaccard similarity 0.8 are not always linked and
+    less similar ones sometimes are; deduplicate() decides by the sets themselves. With margin=None (default) routing is exact; a smaller margin than the radius loses links. Copies have one fingerprint and are joined before anything is compared. Null texts
     and texts without words share fingerprint zero. A null id gets its group's component; a group of null ids alone has a null component."""
     prints = materialise(fingerprints(docs, id_col, text_col, shingle, words).withColumn("node", F.col("fp")[0] if words == 1 else F.xxhash64("fp")), "simhash")
     nodes = materialise(prints.groupBy("node").agg(F.min(id_col).alias("low"), F.min("fp").alias("fp")), "simhash")
@@ -213,10 +212,12 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
 
 
 def deduplicate(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
-    """The documents, with all their columns, that have the smallest id of their group of near duplicates; of rows that share that id, one. Rows without id can't be told
-    apart in groups and stay. Options as for near_duplicates()."""
+    """The documents, with all their columns, that have the smallest id of their group of near duplicates by exact Jaccard similarity; of rows that share that id, one. Rows without
+    id can't be told apart in groups and stay. Options as for jaccard.near_copies()."""
+    from .jaccard import near_copies
+
     named = docs.where(F.col(id_col).isNotNull())
-    groups = near_duplicates(named, id_col, text_col, **options)
+    groups = near_copies(named, id_col, text_col, **options)
     keep = materialise(groups.where(F.col(id_col) == F.col("component_id")).groupBy(F.col(id_col).alias("__keep")).agg(F.count("*").alias("__n")), "simhash")
     # the list of kept ids grows with the documents: both sides are dealt out by id at every size, never broadcast
     out = named.join(keep.hint("merge"), F.col(id_col) == F.col("__keep"))
