@@ -15,9 +15,11 @@ from pyspark.sql import types as T
 
 from .common import materialise, slices
 
-#: Labelled rows that are used at most; buckets of the hashed n-grams (a quarter each for tokens and for their beginnings, half for pairs); tokens of a short and a long window;
+#: Labelled rows that are used at most; buckets of the hashed n-grams (a quarter each for tokens and for their beginnings, half for pairs); tokens of a passage;
 #: pseudo-count; letters of a beginning.
-LABELS, BITS, WINDOW, PRIOR, HEAD = 40_000, 20, (4, 32), 8.0, 4
+LABELS, BITS, WINDOW, PRIOR, HEAD = 40_000, 20, 32, 8.0, 4
+#: What a document is judged by, each with a cut of its own: the whole text, and its worst passage.
+STATISTICS = ("mean", "passage")
 _TOKEN = re.compile(r"[^\W\d_]+|\d+|[^\w\s]+|_+")
 
 
@@ -47,32 +49,41 @@ def buckets(text: str | None, bits: int = BITS) -> tuple[np.ndarray, np.ndarray,
 
 @dataclass
 class Model:
-    """log ratio of target to raw for every bucket."""
+    """Counts of target and raw for every bucket, and the ids whose texts are in the target."""
 
-    log_ratio: np.ndarray
+    target: np.ndarray
+    raw: np.ndarray
     bits: int
-
-    @classmethod
-    def of(cls, target: np.ndarray, raw: np.ndarray, bits: int = BITS, prior: float = PRIOR) -> Model:
-        """Both models over the same buckets; the target's counts are drawn towards what the raw model expects, so that rare n-grams say little."""
-        quarter = 1 << (bits - 2)
-        ratio = np.zeros(4 * quarter)
-        for part in (slice(0, quarter), slice(quarter, 2 * quarter), slice(2 * quarter, None)):
-            t, r = target[part].astype(float), raw[part].astype(float)
-            expected = r * (t.sum() / max(r.sum(), 1.0))
-            ratio[part] = np.log((t + prior) / (expected + prior))
-        return cls(ratio, bits)
-
-    def weight(self, text: str | None, window: tuple[int, int] = WINDOW) -> tuple[float, float]:
-        """(log weight of the whole text, that of its worst window of tokens: the short window's, or half the long one's); 0 for a text without tokens."""
-        one, head, two = buckets(text, self.bits)
-        if not len(one):
-            return 0.0, 0.0
-        x = self.log_ratio[one] + self.log_ratio[head]
-        x[1:] += self.log_ratio[two]
-        sums = np.concatenate([[0.0], np.cumsum(x)])
-        short, long = (min(w, len(x)) for w in window)
-        return float(sums[-1]), float(min((sums[short:] - sums[:-short]).min(), (sums[long:] - sums[:-long]).min() / 2))
+    prior: float
+    good: frozenset
+
+    def __post_init__(self):
+        quarter = 1 << (self.bits - 2)
+        self.rate = [float(self.target[part].sum() / max(self.raw[part].sum(), 1.0)) for part in (slice(0, quarter), slice(quarter, 2 * quarter), slice(2 * quarter, None))]
+
+    def ratios(self, text: str | None, counted: bool) -> np.ndarray:
+        """log ratio of target to raw at every token, the pair before it included. The target's counts are drawn towards what the raw model expects, so that rare n-grams say little. The
+        text's own counts are taken out (of the target, if it is counted there): labelled and other documents are then judged alike, and a cut found on labelled ones holds for all."""
+        parts = buckets(text, self.bits)
+        n = len(parts[0])
+        if not n:
+            return np.zeros(0)
+        each, back, own = np.unique(np.concatenate(parts), return_inverse=True, return_counts=True)
+        quarter = 1 << (self.bits - 2)
+        rate = np.array([self.rate[0], self.rate[1], self.rate[2], self.rate[2]])[each // quarter]
+        target = np.maximum(self.target[each] - (own if counted else 0), 0)
+        log_ratio = np.log((target + self.prior) / (np.maximum(self.raw[each] - own, 0) * rate + self.prior))[back]
+        x = log_ratio[:n] + log_ratio[n : 2 * n]
+        x[1:] += log_ratio[2 * n :]
+        return x
+
+    def weight(self, key, text: str | None, window: int = WINDOW) -> tuple[float, float, float]:
+        """(log weight of the whole text, the same for `window` tokens of it on average, that of its worst passage of `window` tokens against the text's median token); 0 for a text without tokens."""
+        x = self.ratios(text, key in self.good)
+        if not len(x):
+            return 0.0, 0.0, 0.0
+        sums, w = np.concatenate([[0.0], np.cumsum(x - np.median(x))]), min(window, len(x))
+        return float(x.sum()), float(window * x.mean()), float((sums[w:] - sums[:-w]).min())
 
 
 def labelled(labels: DataFrame, id_col: str, good: Column, most: int = LABELS) -> dict:
@@ -104,38 +115,49 @@ def fit(docs: DataFrame, known: dict, id_col: str = "doc_id", text_col: str = "t
     target, raw = np.zeros(1 << bits, np.int64), np.zeros(1 << bits, np.int64)
     where = sums.column("bucket").to_numpy()
     target[where], raw[where] = sums.column("target").to_numpy(), sums.column("raw").to_numpy()
-    return Model.of(target, raw, bits, prior)
+    return Model(target, raw, bits, prior, good.value)
 
 
-def weights(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text", window: tuple[int, int] = WINDOW) -> DataFrame:
-    """One row per input row: id, log_weight, worst (see Model.weight)."""
+def weights(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text", window: int = WINDOW) -> DataFrame:
+    """One row per input row: id, log_weight, mean, passage (see Model.weight)."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
-    schema = T.StructType([docs.schema[id_col], T.StructField("log_weight", T.DoubleType()), T.StructField("worst", T.DoubleType())])
+    schema = T.StructType([docs.schema[id_col], *(T.StructField(name, T.DoubleType()) for name in ("log_weight", *STATISTICS))])
 
     def run(batches):
         for batch in (part for whole in batches for part in slices(whole, 1)):
-            got = [shared.value.weight(text, window) for text in batch.column(1).to_pylist()]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([a for a, _ in got], pa.float64()), pa.array([b for _, b in got], pa.float64())], [f.name for f in schema])
+            got = [shared.value.weight(key, text, window) for key, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array([g[i] for g in got], pa.float64()) for i in range(3))], [f.name for f in schema])
 
     return docs.select(id_col, text_col).mapInArrow(run, schema)
 
 
-def cut(scored: DataFrame, known: dict, id_col: str = "doc_id", lose: float = 0.005) -> float:
-    """The weight of the worst window below which a document counts as bad: midway between good and bad labelled rows where few of either are on the wrong side, and
-    never so high that more than `lose` of the good ones are below. Looks at the bounded number of labelled rows only."""
+def cut(scored: DataFrame, known: dict, id_col: str = "doc_id", lose: float = 0.005) -> tuple[float, ...]:
+    """The value of each statistic below which a document counts as bad: midway between good and bad labelled rows where few of either are on the wrong side, and
+    never so high that more than `lose` of the good ones are below any of the cuts. Looks at the bounded number of labelled rows only."""
     spark = scored.sparkSession
     ids = spark.createDataFrame([(k, v) for k, v in known.items()], T.StructType([T.StructField("__id", scored.schema[id_col].dataType), T.StructField("good", T.BooleanType())])) if known else None
-    rows = scored.join(F.broadcast(ids), F.col(id_col) == F.col("__id")).select("worst", "good").collect() if known else []
-    good = np.sort([r["worst"] for r in rows if r["good"]])
-    bad = np.sort([r["worst"] for r in rows if not r["good"]])
+    rows = scored.join(F.broadcast(ids), F.col(id_col) == F.col("__id")).select(*STATISTICS, "good").collect() if known else []
+    good = np.array([[r[s] for s in STATISTICS] for r in rows if r["good"]])
+    bad = np.array([[r[s] for s in STATISTICS] for r in rows if not r["good"]])
     if not len(good) or not len(bad):
-        return -np.inf
-    most = good[int(lose * len(good))]
+        return (-np.inf,) * len(STATISTICS)
+    middle = [_middle(np.sort(g), np.sort(b)) for g, b in zip(good.T, bad.T, strict=True)]
+    ordered = np.sort(good, axis=0)
+    edges = np.minimum(middle, ordered[0])
+    for i in range(1, int(lose * len(good)) + 1):
+        higher = np.minimum(middle, ordered[i])
+        if (good < higher).any(axis=1).sum() > lose * len(good):
+            break
+        edges = higher
+    return tuple(map(float, edges))
+
+
+def _middle(good: np.ndarray, bad: np.ndarray) -> float:
     at = np.unique(np.concatenate([good, bad]))
     wrong = np.searchsorted(good, at) * (len(bad) / len(good)) * 2 + (len(bad) - np.searchsorted(bad, at))
     best = at[int(np.argmin(wrong))]
     below = bad[bad < best]
-    return float(min(most, (best + below[-1]) / 2 if len(below) else best))
+    return float((best + below[-1]) / 2 if len(below) else best)
 
 
 def gumbel(id_col: Column, seed: int) -> Column:
@@ -167,55 +189,63 @@ def kth_largest(df: DataFrame, key: str, k: int) -> float | None:
 
 @dataclass
 class Choice:
-    """What selects a document: its key is (worst - edge, at most 0) / temperature + noise, and must be `least` or more."""
+    """What selects a document: its key is (worst, at most 0) / temperature + noise, and must be `least` or more."""
 
     model: Model
-    edge: float
+    edges: tuple[float, ...]
     least: float
     temperature: float
     seed: int
-    window: tuple[int, int]
+    window: int
+
+    @property
+    def cuts(self) -> bool:
+        return bool(np.isfinite(self.edges).all())
+
+    def worst(self, names=STATISTICS) -> Column:
+        """How far the statistic that is lowest against its cut is above it; below 0 for a document that counts as bad."""
+        return F.least(*(F.col(s) - F.lit(e) for s, e in zip(names, self.edges, strict=True))) if self.cuts else F.lit(0.0)
 
-    def key(self, worst: Column, id_col: str) -> Column:
-        short = F.least(worst - F.lit(self.edge), F.lit(0.0)) if np.isfinite(self.edge) else F.lit(0.0)
-        return short / F.lit(self.temperature) + gumbel(F.coalesce(F.col(id_col).cast("string"), F.lit("")), self.seed)
+    def key(self, id_col: str, names=STATISTICS) -> Column:
+        return F.least(self.worst(names), F.lit(0.0)) / F.lit(self.temperature) + gumbel(F.coalesce(F.col(id_col).cast("string"), F.lit("")), self.seed)
 
 
-def choose(docs: DataFrame, labels: DataFrame, good: Column, k: int | None, temperature: float, seed: int, id_col: str, text_col: str, most: int, bits: int, window: tuple[int, int]) -> tuple[Choice, DataFrame]:
+def choose(docs: DataFrame, labels: DataFrame, good: Column, k: int | None, temperature: float, seed: int, id_col: str, text_col: str, most: int, bits: int, window: int) -> tuple[Choice, DataFrame]:
     known = labelled(labels, "doc_id", good, most)
     model = fit(docs, known, id_col, text_col, bits)
     scored = materialise(weights(docs, model, id_col, text_col, window), "quality")
     choice = Choice(model, cut(scored, known, id_col), -np.inf, temperature, seed, window)
-    keyed = scored.withColumn("key", choice.key(F.col("worst"), id_col))
+    keyed = scored.withColumn("worst", choice.worst()).withColumn("key", choice.key(id_col))
     if k is None:
-        k = keyed.where(F.col("worst") >= choice.edge).count() if np.isfinite(choice.edge) else None
+        k = keyed.where("worst >= 0").count() if choice.cuts else None
     if k is not None:
         kth = kth_largest(keyed, "key", k)
         choice.least = kth if kth is not None else (np.inf if k <= 0 else -np.inf)
     return choice, keyed
 
 
-def resample(docs: DataFrame, labels: DataFrame, good: Column, k: int | None = None, temperature: float = 0.001, seed: int = 17, id_col: str = "doc_id", text_col: str = "text", most: int = LABELS, bits: int = BITS, window: tuple[int, int] = WINDOW) -> DataFrame:
-    """One row per input row: id, log_weight, worst, key, cut and selected.
+def resample(docs: DataFrame, labels: DataFrame, good: Column, k: int | None = None, temperature: float = 0.001, seed: int = 17, id_col: str = "doc_id", text_col: str = "text", most: int = LABELS, bits: int = BITS, window: int = WINDOW) -> DataFrame:
+    """One row per input row: id, log_weight, worst, key, cut (0: worst is measured from the cuts; -inf where there are none) and selected.
 
-    A document's importance is the ratio of target to raw in its worst window, as far as it is below the cut between good and bad labelled rows (one bad passage spoils a document;
-    above the cut all are alike). key = importance / temperature + Gumbel noise; the k largest keys are selected, all that tie with the k-th too. k defaults
-    to the number of documents above the cut; at a low temperature the selection is then almost that set, at a higher one it is a sample.
+    A document's importance is the ratio of target to raw, of the whole text for each token or of its worst passage against the rest, as far as either is below its cut between good and bad
+    labelled rows (one bad passage spoils a document; above the cuts all are alike). key = importance / temperature + Gumbel noise; the k largest keys are selected, all that tie with the k-th too. k defaults
+    to the number of documents above the cuts; at a low temperature the selection is then almost that set, at a higher one it is a sample.
     Null and empty texts have weight 0. Repeated ids have equal noise; null ids too. Without good or bad labelled rows all are selected, if k is not given."""
     choice, keyed = choose(docs, labels, good, k, temperature, seed, id_col, text_col, most, bits, window)
-    return keyed.withColumn("cut", F.lit(choice.edge)).withColumn("selected", F.col("key") >= F.lit(choice.least))
+    return keyed.drop(*STATISTICS).withColumn("cut", F.lit(0.0 if choice.cuts else -np.inf)).withColumn("selected", F.col("key") >= F.lit(choice.least))
 
 
-def select(docs: DataFrame, labels: DataFrame, good: Column, k: int | None = None, temperature: float = 0.001, seed: int = 17, id_col: str = "doc_id", text_col: str = "text", most: int = LABELS, bits: int = BITS, window: tuple[int, int] = WINDOW) -> DataFrame:
+def select(docs: DataFrame, labels: DataFrame, good: Column, k: int | None = None, temperature: float = 0.001, seed: int = 17, id_col: str = "doc_id", text_col: str = "text", most: int = LABELS, bits: int = BITS, window: int = WINDOW) -> DataFrame:
     """The documents that resample() selects, with all their columns. Texts are scored once more instead of being shuffled for a join."""
     choice, _ = choose(docs, labels, good, k, temperature, seed, id_col, text_col, most, bits, window)
     shared = docs.sparkSession.sparkContext.broadcast(choice.model)
-    place, name = docs.columns.index(text_col), "__topsieve_worst"
+    place, at = docs.columns.index(text_col), docs.columns.index(id_col)
 
     def run(batches):
         for batch in (part for whole in batches for part in slices(whole, place)):
-            worst = [shared.value.weight(text, window)[1] for text in batch.column(place).to_pylist()]
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(worst, pa.float64())], [*batch.schema.names, name])
+            got = [shared.value.weight(key, text, window)[1:] for key, text in zip(batch.column(at).to_pylist(), batch.column(place).to_pylist(), strict=True)]
+            yield pa.RecordBatch.from_arrays([*batch.columns, *(pa.array([g[i] for g in got], pa.float64()) for i in range(2))], [*batch.schema.names, *names])
 
-    scored = docs.mapInArrow(run, T.StructType([*docs.schema.fields, T.StructField(name, T.DoubleType())]))
-    return scored.where(choice.key(F.col(name), id_col) >= F.lit(choice.least)).drop(name)
+    names = [f"__topsieve_{s}" for s in STATISTICS]
+    scored = docs.mapInArrow(run, T.StructType([*docs.schema.fields, *(T.StructField(n, T.DoubleType()) for n in names)]))
+    return scored.where(choice.key(id_col, names) >= F.lit(choice.least)).drop(*names)
