@@ -98,7 +98,8 @@ def scan(docs: DataFrame, notices=NOTICES, phrases: dict[str, str] = PHRASES, th
     out = docs.withColumn("__spaced", spaced(F.col(text_col))).withColumn("__words", F.split("__spaced", " "))
     out = out.withColumn("__any", F.when(holds(F.col("__words"), marks), F.rlike(t, F.lit(place))).otherwise(False))
     has = F.col("__any")
-    begin = F.size(words_in(F.substring(t, F.lit(1), F.regexp_instr(t, F.lit(place)) - 1)))
+    # not by regexp_instr and substring: one counts UTF-16 units, the other code points
+    begin = F.size(words_in(F.regexp_extract(t, f"(?s)^(.*?){place}", 1)))
     # the last place starts after everything that a greedy match can put before it
     end = F.size(words_in(F.regexp_extract(t, f"(?s)^(.*){place}", 1)))
     total = reduce(lambda a, b: a + b, count.values()).cast("long")
