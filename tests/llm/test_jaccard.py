@@ -70,3 +70,15 @@ def test_the_threshold_itself_is_linked(spark):
     cases[4] = [*cases[3], *"bcdef"]
     got = {r["doc_id"]: r["component_id"] for r in jaccard.near_copies(spark.createDataFrame([(i, " ".join(w)) for i, w in cases.items()], "doc_id long, text string"), threshold=Fraction(4, 5)).collect()}
     assert got == {1: 1, 2: 1, 3: 3, 4: 4}
+
+
+def test_no_pair_at_the_threshold_is_lost(spark):
+    r = random.Random(8)
+    rows = []
+    for i in range(600):
+        words = [f"{i}x{r.random()}" for _ in range(84)]
+        more = [f"{i}y{j}" for j in range(20 if i % 2 else 21)]
+        rows += [(2 * i, " ".join(words)), (2 * i + 1, " ".join([*words, *more]))]
+    got = {x["doc_id"]: x["component_id"] for x in jaccard.near_copies(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    # 80 of 100 shingles are linked, 80 of 101 are not
+    assert all(got[2 * i + 1] == (2 * i if i % 2 else 2 * i + 1) for i in range(600))
