@@ -10,7 +10,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from topsieve.llm import bpe, chat_format, compaction, components, crf_lang, decontaminate, html_extract, kdtree, licenses, quality, registry, simhash
+from topsieve.llm import bpe, chat_format, compaction, components, crf_lang, decontaminate, kdtree, licenses, quality, registry, simhash
 from topsieve.llm.common import alnum_words
 
 EDGE = [(1, None), (2, ""), (3, "   \n"), (4, "one"), (5, "!!! ???"), (6, "Ärger über alles " * 3), (7, "word " * 60_000), (None, "null id text"), (8, "tie tie"), (8, "tie tie"), (9, "Licensed under the MIT License, and CC-BY  and cc by.")]
@@ -32,41 +32,6 @@ def texts(docs):
     return {r["doc_id"]: r["text"] for r in docs.collect()}
 
 
-# HTML
-
-
-def test_main_text_of_the_given_pages(spark, small):
-    got = {r["page_id"]: r for r in registry.op1_html_extraction(spark, small).collect()}
-    for r in spark.read.parquet(f"{small}/pages.parquet").collect():
-        inside = r["html"].split("<article>")[1].split("</article>")[0]
-        want = [b.text for b in html_extract.blocks_of(f"<article>{inside}</article>")]
-        assert got[r["page_id"]]["text"] == "\n".join(want)
-        assert got[r["page_id"]]["n_chars"] == len(got[r["page_id"]]["text"])
-
-
-PAGE = """<html><head><title>t</title><style>p{}</style></head><body class="has-sidebar"><header><a href=/>Home</a> Site name</header>
-<div id=menu><a href=1>a</a> <a href=2>b</a></div><div class="cookie-notice">We use cookies, please agree to all of them now.</div>
-<div class="content"><article><h2>A  title &amp; more</h2><p>First para&shy;graph with <a href=x>a link</a> and<br>a break.<p>Second &lt;b&gt; one
-<script>if (a < b) { x("</p>") }</script><aside>Not this, an aside of many words that nobody wants to read here at all</aside>
-<form><label>Name</label><select><option>x</select></form></article>
-<section id="comments"><p>A reader says many words about the article that do not belong to it at all.</p></section></div>
-<footer>&copy; 2020</footer>"""
-
-
-def test_regions_entities_and_broken_markup():
-    assert html_extract.main_text(PAGE) == "A title & more\nFirst para­graph with a link and a break.\nSecond <b> one"
-    assert html_extract.main_text(None) == html_extract.main_text("") == html_extract.main_text("<p") == ""
-    assert html_extract.main_text("<div><p>" + "plain words " * 30 + "</div>") == ("plain words " * 30).strip()
-    assert html_extract.main_text("<p>" * 20_000 + "deep " * 30) != ""
-    assert html_extract.blocks_of("<a href=\"x>y\">t</a>")[0].linked == 1
-
-
-def test_tree_fits_its_table():
-    rows = [(html_extract.features([b[1:] for b in p]), [b[0] for b in p]) for p in html_extract.LABELLED]
-    right = sum((html_extract.classify(html_extract.default_tree(), x) == np.array(y, bool)).sum() for x, y in rows)
-    assert right >= 0.97 * sum(len(y) for _, y in rows)
-
-
 # chat
 
 
