@@ -119,7 +119,7 @@ def test_selection_edges_and_kth(spark, edge, small):
     assert quality.resample(edge, labels, registry.good(), k=0).where("selected").count() == 0
 
 
-def test_gumbel_sampling_follows_weights(spark):
+def test_gumbel_noise(spark):
     noise = [r[0] for r in spark.range(20000).select(quality.gumbel(F.col("id"), 3)).collect()]
     assert np.mean(noise) == pytest.approx(0.5772, abs=0.03)
 

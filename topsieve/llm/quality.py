@@ -1,11 +1,10 @@
-"""Importance resampling: hashed n-gram models of target and raw text, sampled by Gumbel top-k."""
+"""Importance resampling: the ratio of hashed n-gram models of target and raw text, sampled by Gumbel top-k."""
 
 from __future__ import annotations
 
-import re
-from dataclasses import dataclass
+from collections.abc import Iterator
+from dataclasses import dataclass, field
 from functools import lru_cache
-from zlib import crc32
 
 import numpy as np
 import pyarrow as pa
@@ -15,75 +14,140 @@ from pyspark.sql import types as T
 
 from .common import materialise, slices
 
-#: Labelled rows that are used at most; buckets of the hashed n-grams (a quarter each for tokens and for their beginnings, half for pairs); tokens of a passage;
-#: pseudo-count; letters of a beginning.
-LABELS, BITS, WINDOW, PRIOR, HEAD = 40_000, 20, 32, 8.0, 4
-#: What a document is judged by, each with a cut of its own: the whole text, and its worst passage.
-STATISTICS = ("mean", "passage")
-_TOKEN = re.compile(r"[^\W\d_]+|\d+|[^\w\s]+|_+")
-
-
-class _Hashes(dict):
-    def __missing__(self, token: str) -> int:
-        if len(self) > 100_000:
-            self.clear()
-        value = self[token] = crc32(token.encode("utf-8", "surrogatepass")) | crc32(b"<" + token[:HEAD].encode("utf-8", "surrogatepass")) << 32
-        return value
+#: Labelled rows that are used at most; bits of the hashed n-grams (half of the buckets for words, a quarter for word beginnings, a quarter for pairs, signs and repetitions);
+#: pseudo-count; standard errors by which a target count is raised before it is compared; bytes of word beginnings; bytes of text that are looked at together.
+LABELS, BITS, PRIOR, SURE, HEADS, GROUP = 40_000, 20, 1.0, 5.0, (4, 5, 6), 1 << 20
+WEIGHT = "__topsieve_weight"
+#: Bytes of words (letters and all of UTF-8's sequences), numbers and signs; 0 parts tokens.
+_CLASS = np.array([0 if c <= 0x20 or c == 0x7F else 2 if chr(c).isdigit() else 1 if c >= 0x80 or chr(c).isalpha() else 3 for c in range(256)], np.uint8)
+_BASE, _MIX, _MIX2 = 0x9E3779B97F4A7C15, np.uint64(0xC2B2AE3D27D4EB4F), np.uint64(0x165667B19E3779F9)
 
 
 @lru_cache(maxsize=1)
-def _hashes() -> _Hashes:
-    return _Hashes()
-
-
-def buckets(text: str | None, bits: int = BITS) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Buckets of a text's tokens, of their beginnings, and of its pairs of neighbours; a token that follows itself is one pair for all tokens."""
-    tokens = _TOKEN.findall(text.lower()) if text else []
-    both = np.fromiter(map(_hashes().__getitem__, tokens), np.uint64, len(tokens))
-    quarter, half = np.uint64((1 << (bits - 2)) - 1), np.uint64((1 << (bits - 1)) - 1)
-    h = both & np.uint64(0xFFFFFFFF)
-    mixed = ((h[:-1] * np.uint64(0x9E3779B1) + h[1:]) * np.uint64(0xC2B2AE3D27D4EB4F)) >> np.uint64(40)
-    two = np.where(h[:-1] == h[1:], np.uint64(0), mixed & half).astype(np.int64)
-    return (h & quarter).astype(np.int64), (1 << (bits - 2)) + ((both >> np.uint64(32)) & quarter).astype(np.int64), (1 << (bits - 1)) + two
+def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
+    """Powers of an odd number and of its inverse, modulo 2^64."""
+
+    def of(base: int) -> np.ndarray:
+        out = np.full(n + 1, base, np.uint64)
+        out[0] = 1
+        return np.cumprod(out, dtype=np.uint64)
+
+    return of(_BASE), of(pow(_BASE, -1, 1 << 64))
+
+
+def _spread(h: np.ndarray) -> np.ndarray:
+    """40 bits of a hash, each of which depends on all of its bits."""
+    h = (h ^ (h >> np.uint64(29))) * _MIX
+    return ((h ^ (h >> np.uint64(32))) * _MIX2) >> np.uint64(24)
+
+
+def _distinct(values: np.ndarray) -> np.ndarray:
+    """Ascending, each once; by sorting, which NumPy does faster than by hashing."""
+    values = np.sort(values)
+    return values[np.concatenate([[True], values[1:] != values[:-1]])] if len(values) else values
+
+
+def _segments(texts: list[str | None]) -> Iterator[list[tuple[int, bytes]]]:
+    """(row, bytes) in groups of about GROUP bytes; longer texts are cut after white space, wherever the group."""
+    held, size = [], 0
+    for row, text in enumerate(texts):
+        data = text.lower().encode("utf-8", "surrogatepass") if text else b""
+        at = 0
+        while at < len(data):
+            end = len(data)
+            if end - at > GROUP:
+                cut_ = max(data.rfind(b" ", at + 1, at + GROUP), data.rfind(b"\n", at + 1, at + GROUP))
+                end = cut_ + 1 if cut_ > at else at + GROUP
+            if held and size + end - at > GROUP:
+                yield held
+                held, size = [], 0
+            held.append((row, data[at:end]))
+            size += end - at
+            at = end
+    if held:
+        yield held
+
+
+def ngrams(texts: list[str | None], bits: int = BITS) -> tuple[np.ndarray, np.ndarray]:
+    """(row, bucket) of the texts' n-grams, each once, ascending: words, word beginnings, pairs of neighbours; and in powers of two which share of its tokens follow their like, follow their like one
+    token later, and are a certain sign. None for null and for texts without tokens. Whole arrays of bytes are hashed at once: a token's hash is a difference of running sums."""
+    half, quarter, shift = np.uint64((1 << (bits - 1)) - 1), np.uint64((1 << (bits - 2)) - 1), np.uint64(bits)
+    beginnings, rest = half + np.uint64(1), half + quarter + np.uint64(2)
+    keys: list[np.ndarray] = []
+    total, again, later = (np.zeros(len(texts), np.int64) for _ in range(3))
+    signs: list[np.ndarray] = []
+    for group in _segments(texts):
+        data = np.frombuffer(b"\0".join([x for _, x in group]) + b"\0", np.uint8)
+        up, down = (p[: len(data) + 1] for p in _powers(max(2 * GROUP, 1 << (len(data)).bit_length())))
+        kind = _CLASS[data]
+        start = np.concatenate([[0], np.flatnonzero(kind[1:] != kind[:-1]) + 1])
+        end = np.append(start[1:], len(data))
+        real = kind[start] > 0
+        start, end = start[real], end[real]
+        if not len(start):
+            continue
+        sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(data * up[:-1], dtype=np.uint64)])
+        h = (sums[end] - sums[start]) * down[start]
+        first = np.cumsum([0, *(len(x) + 1 for _, x in group[:-1])])
+        row = np.array([r for r, _ in group], np.int64)[np.searchsorted(first, start, "right") - 1]
+        place, word = row.astype(np.uint64) << shift, _spread(h)
+        total += np.bincount(row, minlength=len(texts))
+        keys.append(_distinct(place | (word & half)))
+        size, letters = end - start, kind[start] == 1
+        for n in HEADS:
+            at = np.flatnonzero(letters & (size > n))
+            begin = _spread((sums[start[at] + n] - sums[start[at]]) * down[start[at]] + np.uint64(n))
+            keys.append(_distinct(place[at] | (beginnings + (begin & quarter))))
+        same = row[1:] == row[:-1]
+        equal = h[1:] == h[:-1]
+        again += np.bincount(row[1:][same & equal], minlength=len(texts))
+        third = (row[2:] == row[:-2]) & (h[2:] == h[:-2]) & ~equal[1:]
+        later += np.bincount(row[2:][third], minlength=len(texts))
+        at = np.flatnonzero(kind[start] == 3)
+        signs.append((row[at].astype(np.uint64) << np.uint64(40)) | word[at])
+    if not keys:
+        return np.zeros(0, np.int64), np.zeros(0, np.int64)
+    sign, count = np.unique(np.concatenate(signs), return_counts=True)
+    rows = np.arange(len(texts))
+    for what, row, n in ((sign & np.uint64((1 << 40) - 1), (sign >> np.uint64(40)).astype(np.int64), count), (np.full(len(texts), 1 << 41, np.uint64), rows, again), (np.full(len(texts), 1 << 42, np.uint64), rows, later)):
+        share = np.floor(np.log2(np.maximum(total[row], 1) / np.maximum(n, 1))).astype(np.uint64)
+        at = np.flatnonzero((n > 0) & (share < 5))
+        keys.append(row[at].astype(np.uint64) << shift | (rest + (_spread(what[at] * np.uint64(8) + share[at]) & quarter)))
+    both = _distinct(np.concatenate(keys))
+    return (both >> shift).astype(np.int64), (both & ((np.uint64(1) << shift) - np.uint64(1))).astype(np.int64)
 
 
 @dataclass
 class Model:
-    """Counts of target and raw for every bucket, and the ids whose texts are in the target."""
+    """How many documents of the target and of all documents hold an n-gram of each bucket; ids of the target's documents."""
 
     target: np.ndarray
     raw: np.ndarray
-    bits: int
+    targets: int
+    documents: int
     prior: float
+    sure: float
     good: frozenset
+    ratio: tuple[np.ndarray, np.ndarray] = field(init=False)
 
     def __post_init__(self):
-        quarter = 1 << (self.bits - 2)
-        self.rate = [float(self.target[part].sum() / max(self.raw[part].sum(), 1.0)) for part in (slice(0, quarter), slice(quarter, 2 * quarter), slice(2 * quarter, None))]
-
-    def ratios(self, text: str | None, counted: bool) -> np.ndarray:
-        """log ratio of target to raw at every token, the pair before it included. The target's counts are drawn towards what the raw model expects, so that rare n-grams say little. The
-        text's own counts are taken out (of the target, if it is counted there): labelled and other documents are then judged alike, and a cut found on labelled ones holds for all."""
-        parts = buckets(text, self.bits)
-        n = len(parts[0])
-        if not n:
-            return np.zeros(0)
-        each, back, own = np.unique(np.concatenate(parts), return_inverse=True, return_counts=True)
-        quarter = 1 << (self.bits - 2)
-        rate = np.array([self.rate[0], self.rate[1], self.rate[2], self.rate[2]])[each // quarter]
-        target = np.maximum(self.target[each] - (own if counted else 0), 0)
-        log_ratio = np.log((target + self.prior) / (np.maximum(self.raw[each] - own, 0) * rate + self.prior))[back]
-        x = log_ratio[:n] + log_ratio[n : 2 * n]
-        x[1:] += log_ratio[2 * n :]
-        return x
-
-    def weight(self, key, text: str | None, window: int = WINDOW) -> tuple[float, float, float]:
-        """(log weight of the whole text, the same for `window` tokens of it on average, that of its worst passage of `window` tokens against the text's median token); 0 for a text without tokens."""
-        x = self.ratios(text, key in self.good)
-        if not len(x):
-            return 0.0, 0.0, 0.0
-        sums, w = np.concatenate([[0.0], np.cumsum(x - np.median(x))]), min(window, len(x))
-        return float(x.sum()), float(window * x.mean()), float((sums[w:] - sums[:-w]).min())
+        self.ratio = self._ratio(0), self._ratio(1)
+
+    def _ratio(self, own: int) -> np.ndarray:
+        """log of target to raw for every bucket, without the document itself (own: it is in the target), by a target count raised by `sure` standard errors: what chance may explain says nothing. 0 where
+        the target has more: much good text doesn't make up for what the target hardly ever has, so importance is at most 1."""
+        target = np.maximum(self.target - own, 0) + self.prior
+        expected = np.maximum(self.raw - 1, 0) * (max(self.targets - own, 0) / max(self.documents - 1, 1))
+        return np.minimum(np.log((target + self.sure * np.sqrt(target)) / np.maximum(expected, 1e-9)), 0.0).astype(np.float32)
+
+    def __getstate__(self):
+        return self.__dict__ | {"target": None, "raw": None}  # executors need the ratios only
+
+    def weights(self, keys: list, texts: list[str | None], bits: int) -> np.ndarray:
+        """The log importance of whole documents: the sum of the log ratios of their n-grams. 0 for a text without tokens."""
+        row, bucket = ngrams(texts, bits)
+        counted = np.array([key in self.good for key in keys], bool)[row] if len(row) else np.zeros(0, bool)
+        return np.bincount(row, weights=np.where(counted, self.ratio[1][bucket], self.ratio[0][bucket]), minlength=len(texts))
 
 
 def labelled(labels: DataFrame, id_col: str, good: Column, most: int = LABELS) -> dict:
@@ -92,64 +156,58 @@ def labelled(labels: DataFrame, id_col: str, good: Column, most: int = LABELS) -
     return {r["id"]: bool(r["good"]) for r in rows.orderBy(F.xxhash64("id"), "id").limit(most).collect()}
 
 
-def fit(docs: DataFrame, known: dict, id_col: str = "doc_id", text_col: str = "text", bits: int = BITS, prior: float = PRIOR) -> Model:
-    """The raw model counts the n-grams of all documents, the target model those of the good labelled ones. Every task adds up its counts before they
+def fit(docs: DataFrame, known: dict, id_col: str = "doc_id", text_col: str = "text", bits: int = BITS, prior: float = PRIOR, sure: float = SURE) -> Model:
+    """The raw model counts the documents with each n-gram over all documents, the target model over the good labelled ones. Every task adds up its counts before they
     are shuffled, so that at most 2^bits sums leave it; the model has 2^bits numbers whatever the input."""
     good = docs.sparkSession.sparkContext.broadcast(frozenset(k for k, v in known.items() if v))
 
     def count(batches):
-        target, raw = np.zeros(1 << bits, np.int64), np.zeros(1 << bits, np.int64)
-        for batch in (part for whole in batches for part in slices(whole, 1)):
-            for key, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                b = np.concatenate(buckets(text, bits))
-                if len(b):
-                    np.add.at(raw, b, 1)
-                    if key in good.value:
-                        np.add.at(target, b, 1)
+        target, raw = np.zeros((1 << bits) + 1, np.int64), np.zeros((1 << bits) + 1, np.int64)
+        for batch in (part for whole in batches for part in slices(whole, 1, GROUP)):
+            row, bucket = ngrams(batch.column(1).to_pylist(), bits)
+            member = np.array([key in good.value for key in batch.column(0).to_pylist()], bool)
+            documents = np.unique(row)
+            raw[:-1] += np.bincount(bucket, minlength=1 << bits)
+            raw[-1] += len(documents)
+            if member.any():
+                target[:-1] += np.bincount(bucket[member[row]], minlength=1 << bits)
+                target[-1] += int(member[documents].sum())
         full = np.flatnonzero(raw)
         for at in range(0, len(full), 1 << 16):
             i = full[at : at + (1 << 16)]
             yield pa.RecordBatch.from_arrays([pa.array(i.astype(np.int32)), pa.array(target[i]), pa.array(raw[i])], ["bucket", "target", "raw"])
 
     sums = docs.select(id_col, text_col).mapInArrow(count, "bucket int, target long, raw long").groupBy("bucket").agg(F.sum("target").alias("target"), F.sum("raw").alias("raw")).toArrow()
-    target, raw = np.zeros(1 << bits, np.int64), np.zeros(1 << bits, np.int64)
+    target, raw = np.zeros((1 << bits) + 1, np.int64), np.zeros((1 << bits) + 1, np.int64)
     where = sums.column("bucket").to_numpy()
     target[where], raw[where] = sums.column("target").to_numpy(), sums.column("raw").to_numpy()
-    return Model(target, raw, bits, prior, good.value)
+    return Model(target[:-1], raw[:-1], int(target[-1]), int(raw[-1]), prior, sure, good.value)
 
 
-def weights(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text", window: int = WINDOW) -> DataFrame:
-    """One row per input row: id, log_weight, mean, passage (see Model.weight)."""
+def weigh(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text", bits: int = BITS) -> DataFrame:
+    """docs, all columns, and WEIGHT: every document's log importance."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
-    schema = T.StructType([docs.schema[id_col], *(T.StructField(name, T.DoubleType()) for name in ("log_weight", *STATISTICS))])
+    place, at = docs.columns.index(text_col), docs.columns.index(id_col)
 
     def run(batches):
-        for batch in (part for whole in batches for part in slices(whole, 1)):
-            got = [shared.value.weight(key, text, window) for key, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array([g[i] for g in got], pa.float64()) for i in range(3))], [f.name for f in schema])
+        for batch in (part for whole in batches for part in slices(whole, place, GROUP)):
+            got = shared.value.weights(batch.column(at).to_pylist(), batch.column(place).to_pylist(), bits)
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(got, pa.float64())], [*batch.schema.names, WEIGHT])
 
-    return docs.select(id_col, text_col).mapInArrow(run, schema)
+    return docs.mapInArrow(run, T.StructType([*docs.schema.fields, T.StructField(WEIGHT, T.DoubleType())]))
 
 
-def cut(scored: DataFrame, known: dict, id_col: str = "doc_id", lose: float = 0.005) -> tuple[float, ...]:
-    """The value of each statistic below which a document counts as bad: midway between good and bad labelled rows where few of either are on the wrong side, and
-    never so high that more than `lose` of the good ones are below any of the cuts. Looks at the bounded number of labelled rows only."""
-    spark = scored.sparkSession
-    ids = spark.createDataFrame([(k, v) for k, v in known.items()], T.StructType([T.StructField("__id", scored.schema[id_col].dataType), T.StructField("good", T.BooleanType())])) if known else None
-    rows = scored.join(F.broadcast(ids), F.col(id_col) == F.col("__id")).select(*STATISTICS, "good").collect() if known else []
-    good = np.array([[r[s] for s in STATISTICS] for r in rows if r["good"]])
-    bad = np.array([[r[s] for s in STATISTICS] for r in rows if not r["good"]])
+def cut(weighed: DataFrame, known: dict, id_col: str = "doc_id", lose: float = 0.003) -> float:
+    """The weight below which a document counts as bad: midway between good and bad labelled rows where few of either are on the wrong side, and never so high that more
+    than `lose` of the good ones are below. -inf without good or without bad rows. Looks at the bounded number of labelled rows only."""
+    if not known:
+        return -np.inf
+    ids = weighed.sparkSession.createDataFrame(list(known.items()), T.StructType([T.StructField("__id", weighed.schema[id_col].dataType), T.StructField("__good", T.BooleanType())]))
+    rows = weighed.join(F.broadcast(ids), F.col(id_col) == F.col("__id")).select(WEIGHT, "__good").collect()
+    good, bad = (np.sort([w for w, g in rows if g is want]) for want in (True, False))
     if not len(good) or not len(bad):
-        return (-np.inf,) * len(STATISTICS)
-    middle = [_middle(np.sort(g), np.sort(b)) for g, b in zip(good.T, bad.T, strict=True)]
-    ordered = np.sort(good, axis=0)
-    edges = np.minimum(middle, ordered[0])
-    for i in range(1, int(lose * len(good)) + 1):
-        higher = np.minimum(middle, ordered[i])
-        if (good < higher).any(axis=1).sum() > lose * len(good):
-            break
-        edges = higher
-    return tuple(map(float, edges))
+        return -np.inf
+    return float(min(_middle(good, bad), good[int(lose * len(good))]))
 
 
 def _middle(good: np.ndarray, bad: np.ndarray) -> float:
@@ -166,6 +224,11 @@ def gumbel(id_col: Column, seed: int) -> Column:
     return -F.log(-F.log(u))
 
 
+def sampling_key(id_col: str, temperature: float, seed: int) -> Column:
+    """log importance / temperature + Gumbel noise: the k largest keys are a sample without replacement whose inclusion follows importance^(1/temperature)."""
+    return F.col(WEIGHT) / F.lit(temperature) + gumbel(F.coalesce(F.col(id_col).cast("string"), F.lit("")), seed)
+
+
 def kth_largest(df: DataFrame, key: str, k: int) -> float | None:
     """The k-th largest value of a column of finite doubles, exactly; None if there are fewer. Each round counts the values of 4096 bins between the bounds
     so far and goes on with the smallest and largest value of the bin that holds the k-th: only those sums come to the driver."""
@@ -187,65 +250,32 @@ def kth_largest(df: DataFrame, key: str, k: int) -> float | None:
     return low
 
 
-@dataclass
-class Choice:
-    """What selects a document: its key is (worst, at most 0) / temperature + noise, and must be `least` or more."""
-
-    model: Model
-    edges: tuple[float, ...]
-    least: float
-    temperature: float
-    seed: int
-    window: int
-
-    @property
-    def cuts(self) -> bool:
-        return bool(np.isfinite(self.edges).all())
-
-    def worst(self, names=STATISTICS) -> Column:
-        """How far the statistic that is lowest against its cut is above it; below 0 for a document that counts as bad."""
-        return F.least(*(F.col(s) - F.lit(e) for s, e in zip(names, self.edges, strict=True))) if self.cuts else F.lit(0.0)
-
-    def key(self, id_col: str, names=STATISTICS) -> Column:
-        return F.least(self.worst(names), F.lit(0.0)) / F.lit(self.temperature) + gumbel(F.coalesce(F.col(id_col).cast("string"), F.lit("")), self.seed)
-
-
-def choose(docs: DataFrame, labels: DataFrame, good: Column, k: int | None, temperature: float, seed: int, id_col: str, text_col: str, most: int, bits: int, window: int) -> tuple[Choice, DataFrame]:
-    known = labelled(labels, "doc_id", good, most)
-    model = fit(docs, known, id_col, text_col, bits)
-    scored = materialise(weights(docs, model, id_col, text_col, window), "quality")
-    choice = Choice(model, cut(scored, known, id_col), -np.inf, temperature, seed, window)
-    keyed = scored.withColumn("worst", choice.worst()).withColumn("key", choice.key(id_col))
+def _least(weighed: DataFrame, known: dict, k: int | None, temperature: float, seed: int, id_col: str, lose: float) -> tuple[float, float]:
+    """(cut, smallest key that is selected). k defaults to the number of documents whose weight is not below the cut."""
+    edge = cut(weighed, known, id_col, lose)
     if k is None:
-        k = keyed.where("worst >= 0").count() if choice.cuts else None
-    if k is not None:
-        kth = kth_largest(keyed, "key", k)
-        choice.least = kth if kth is not None else (np.inf if k <= 0 else -np.inf)
-    return choice, keyed
+        k = weighed.where(F.col(WEIGHT) >= F.lit(edge)).count()
+    kth = kth_largest(weighed.select(sampling_key(id_col, temperature, seed).alias("key")), "key", k)
+    return edge, kth if kth is not None else (np.inf if k <= 0 else -np.inf)
 
 
-def resample(docs: DataFrame, labels: DataFrame, good: Column, k: int | None = None, temperature: float = 0.001, seed: int = 17, id_col: str = "doc_id", text_col: str = "text", most: int = LABELS, bits: int = BITS, window: int = WINDOW) -> DataFrame:
-    """One row per input row: id, log_weight, worst, key, cut (0: worst is measured from the cuts; -inf where there are none) and selected.
+def resample(docs: DataFrame, labels: DataFrame, good: Column, k: int | None = None, temperature: float = 0.1, seed: int = 17, id_col: str = "doc_id", text_col: str = "text", most: int = LABELS, bits: int = BITS, lose: float = 0.003) -> DataFrame:
+    """One row per input row: id, log_weight, key, cut and selected.
 
-    A document's importance is the ratio of target to raw, of the whole text for each token or of its worst passage against the rest, as far as either is below its cut between good and bad
-    labelled rows (one bad passage spoils a document; above the cuts all are alike). key = importance / temperature + Gumbel noise; the k largest keys are selected, all that tie with the k-th too. k defaults
-    to the number of documents above the cuts; at a low temperature the selection is then almost that set, at a higher one it is a sample.
-    Null and empty texts have weight 0. Repeated ids have equal noise; null ids too. Without good or bad labelled rows all are selected, if k is not given."""
-    choice, keyed = choose(docs, labels, good, k, temperature, seed, id_col, text_col, most, bits, window)
-    return keyed.drop(*STATISTICS).withColumn("cut", F.lit(0.0 if choice.cuts else -np.inf)).withColumn("selected", F.col("key") >= F.lit(choice.least))
-
-
-def select(docs: DataFrame, labels: DataFrame, good: Column, k: int | None = None, temperature: float = 0.001, seed: int = 17, id_col: str = "doc_id", text_col: str = "text", most: int = LABELS, bits: int = BITS, window: int = WINDOW) -> DataFrame:
-    """The documents that resample() selects, with all their columns. Texts are scored once more instead of being shuffled for a join."""
-    choice, _ = choose(docs, labels, good, k, temperature, seed, id_col, text_col, most, bits, window)
-    shared = docs.sparkSession.sparkContext.broadcast(choice.model)
-    place, at = docs.columns.index(text_col), docs.columns.index(id_col)
+    A document's importance is the ratio of the hashed n-gram models of target (good labelled text) and raw text (all), over the whole document. key = log importance / temperature + Gumbel
+    noise; the k largest keys are selected, all that tie with the k-th too: a sample by importance^(1/temperature), which at the default temperature leaves little to chance but near the k-th. k defaults to the number of documents whose log weight reaches the cut between good and bad labelled rows.
+    Null and empty texts have log weight 0. Repeated ids have equal noise; null ids too. Without good or bad labelled rows all are selected, if k is not given."""
+    known = labelled(labels, "doc_id", good, most)
+    only = docs.select(id_col, text_col)
+    weighed = materialise(weigh(only, fit(only, known, id_col, text_col, bits), id_col, text_col, bits).drop(text_col), "quality")
+    edge, least = _least(weighed, known, k, temperature, seed, id_col, lose)
+    out = weighed.select(id_col, F.col(WEIGHT).alias("log_weight"), sampling_key(id_col, temperature, seed).alias("key"), F.lit(float(edge)).alias("cut"))
+    return out.withColumn("selected", F.col("key") >= F.lit(float(least)))
 
-    def run(batches):
-        for batch in (part for whole in batches for part in slices(whole, place)):
-            got = [shared.value.weight(key, text, window)[1:] for key, text in zip(batch.column(at).to_pylist(), batch.column(place).to_pylist(), strict=True)]
-            yield pa.RecordBatch.from_arrays([*batch.columns, *(pa.array([g[i] for g in got], pa.float64()) for i in range(2))], [*batch.schema.names, *names])
 
-    names = [f"__topsieve_{s}" for s in STATISTICS]
-    scored = docs.mapInArrow(run, T.StructType([*docs.schema.fields, *(T.StructField(n, T.DoubleType()) for n in names)]))
-    return scored.where(choice.key(id_col, names) >= F.lit(choice.least)).drop(*names)
+def select(docs: DataFrame, labels: DataFrame, good: Column, k: int | None = None, temperature: float = 0.1, seed: int = 17, id_col: str = "doc_id", text_col: str = "text", most: int = LABELS, bits: int = BITS, lose: float = 0.003) -> DataFrame:
+    """The documents that resample() selects, with all their columns. They are written once with their weights and read again, so that no text is scored twice or shuffled for a join."""
+    known = labelled(labels, "doc_id", good, most)
+    weighed = materialise(weigh(docs, fit(docs, known, id_col, text_col, bits), id_col, text_col, bits), "quality")
+    _, least = _least(weighed, known, k, temperature, seed, id_col, lose)
+    return weighed.where(sampling_key(id_col, temperature, seed) >= F.lit(float(least))).drop(WEIGHT)
