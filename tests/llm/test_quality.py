@@ -9,14 +9,15 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from topsieve.llm import quality, registry
+from topsieve.llm import hashing, quality, registry
 
 MASK = (1 << 64) - 1
 
 
 def spread(h):
     h = ((h ^ (h >> 29)) * 0xC2B2AE3D27D4EB4F) & MASK
-    return (((h ^ (h >> 32)) * 0x165667B19E3779F9) & MASK) >> 24
+    h = ((h ^ (h >> 32)) * 0x165667B19E3779F9) & MASK
+    return (h ^ (h >> 31)) >> 24
 
 
 def token_hash(token: bytes) -> int:
@@ -44,14 +45,14 @@ TEXTS = [None, "", "  \n", "one", "One one ONE", "a b a b a b", "!! x!! 12 12 **
 
 @pytest.mark.parametrize("group", [1 << 20, 64])
 def test_ngrams_are_those_of_the_definition(group, monkeypatch):
-    monkeypatch.setattr(quality, "GROUP", group)
-    quality._powers.cache_clear()
+    monkeypatch.setattr(hashing, "GROUP", group)
+    hashing._powers.cache_clear()
     rows, buckets = quality.ngrams(TEXTS, 16)
     got = [set(buckets[rows == i].tolist()) for i in range(len(TEXTS))]
     for text, found in zip(TEXTS, got, strict=True):
         if group > 64 or len(text or "") < 64:  # pieces of a long text do not know what follows what across a cut
             assert found == reference(text, 16), text
-    quality._powers.cache_clear()
+    hashing._powers.cache_clear()
 
 
 def corpus(n=240):

@@ -31,3 +31,19 @@ def connected(edges: DataFrame, most: int = 60) -> DataFrame:
         before = n, mark
         edges = materialise(_stars(_stars(edges, True), False), "components")
     raise RuntimeError(f"components did not settle in {most} rounds")
+
+
+#: Parts into which the rows of one root are dealt, so that a large component is spread over tasks.
+SALTS = 32
+
+
+def component_ids(nodes: DataFrame, groups: DataFrame) -> DataFrame:
+    """(node, component_id): the smallest `low` of a node's component. nodes: node and low (one row per node), groups: what connected() gives. A large component's rows are dealt by root and a salt;
+    its smallest id is aggregated before the shuffle and copied to every salt, so that no task gets them all."""
+    member = materialise(nodes.select("node", "low").join(groups, "node", "left"), "components")
+    inside = member.where("root is not null")
+    salt = F.pmod(F.xxhash64("node"), F.lit(SALTS)).cast("int")
+    part = inside.groupBy("root", salt.alias("salt")).agg(F.min("low").alias("low"))
+    least = part.groupBy("root").agg(F.min("low").alias("component_id")).withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    found = inside.withColumn("salt", salt).join(least, ["root", "salt"]).select("node", "component_id")
+    return found.unionAll(member.where("root is null").select("node", F.col("low").alias("component_id")))

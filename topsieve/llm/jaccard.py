@@ -1,4 +1,4 @@
-"""Near duplicates by the Jaccard similarity of shingle sets, exactly: prefix-filtered candidates, every link verified on whole sets."""
+"""Near duplicates by the Jaccard similarity of shingle sets, exactly: SimHash neighbours first, then prefix-filtered candidates for all that they leave; every link verified on whole sets."""
 
 from __future__ import annotations
 
@@ -10,23 +10,20 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import materialise, slices
-from .components import connected
-from .simhash import shingle_hashes
+from .common import fresh, materialise, slices
+from .components import component_ids, connected
+from .hashing import GROUP
+from .hashing import shingles as shingle_sets
+from .simhash import fingerprint, linked
 
 #: Documents whose shingles are counted to tell common ones, and common shingles that are kept at most: they only set the order, which may be any.
-SAMPLE, COMMON, OFTEN = 1 << 15, 1 << 18, 4
+SAMPLE, COMMON, OFTEN = 1 << 13, 1 << 18, 3
 #: From so many members on, those of a shingle are first held against two of them.
 MANY = 32
 #: Bits of the filter that says which documents' sets are needed again; a false hit costs a set, none is missed.
 BITS = 1 << 25
 
 
-def shingle_set(text: bytes | None, k: int) -> np.ndarray:
-    """Distinct shingles, ascending; empty for null and for texts without words."""
-    return np.unique(shingle_hashes(text, k))
-
-
 def digest(shingles: np.ndarray) -> int:
     """A signed 64-bit digest of a set: equal sets are one node."""
     from xxhash import xxh64_intdigest
@@ -44,25 +41,35 @@ def prefix(shingles: np.ndarray, threshold: Fraction, common: np.ndarray, often:
     return shingles[:size]
 
 
-def _sets(docs: DataFrame, text_col: str, shingle: int, schema: str, row, *more) -> DataFrame:
-    """mapInArrow over (text, more...): a row for each text for which `row` gives a tuple."""
-    names = [f.split()[0] for f in schema.split(", ")]
+def _sets(docs: DataFrame, text_col: str, shingle: int, schema: T.StructType, row, *more: str) -> DataFrame:
+    """mapInArrow over (more..., text): a row for each text, what `row` gives for (more..., set of shingles); None for none. The set is None for a text that `wanted` of row passes over."""
+    from pyspark.sql.pandas.types import to_arrow_schema
+
+    wanted = getattr(row, "wanted", None)
 
     def run(batches):
-        types = [pa.list_(pa.int64()) if "array" in f else pa.int32() if f.endswith(" int") else pa.int64() for f in schema.split(", ")]
-        for batch in (part for whole in batches for part in slices(whole, 0)):
-            others = [c.to_pylist() for c in batch.columns[1:]]
-            out = [r for text, *rest in zip(batch.column(0).cast(pa.binary()).to_pylist(), *others, strict=True) if (r := row(text, *rest)) is not None]
-            yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in out], t) for i, t in enumerate(types)], names)
+        target = to_arrow_schema(schema)
+        for batch in (part for whole in batches for part in slices(whole, len(more), GROUP)):
+            others = list(zip(*(c.to_pylist() for c in batch.columns[:-1]), strict=True)) if more else [()] * batch.num_rows
+            texts = batch.column(len(more)).cast(pa.binary()).to_pylist()
+            if wanted:
+                keep = [i for i, o in enumerate(others) if wanted(*o)]
+                others, texts = [others[i] for i in keep], [texts[i] for i in keep]
+            out = [row(*o, s) for o, s in zip(others, shingle_sets(texts, shingle), strict=True)]
+            yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in out], f.type) for i, f in enumerate(target)], schema=target)
+
+    return docs.select(*more, text_col).mapInArrow(run, schema)
+
 
-    return docs.select(text_col, *more).mapInArrow(run, schema)
+def _fields(text: str) -> T.StructType:
+    return T.StructType.fromDDL(text)
 
 
 def common_shingles(docs: DataFrame, text_col: str, shingle: int) -> tuple[np.ndarray, np.ndarray]:
     """(shingle, documents) of the most frequent shingles of a sample of bounded size, ascending by shingle."""
     n = docs.count()
     some = docs.sample(SAMPLE / n, seed=42) if n > SAMPLE else docs
-    sets = _sets(some, text_col, shingle, "s array<bigint>", lambda text: (shingle_set(text, shingle).view(np.int64),))
+    sets = _sets(some, text_col, shingle, _fields("s array<bigint>"), lambda found: (found.view(np.int64),))
     rows = sets.select(F.explode("s").alias("s")).groupBy("s").agg(F.count("*").alias("n")).where(F.col("n") >= OFTEN).orderBy(F.desc("n"), "s").limit(COMMON).toArrow()
     common, often = rows.column("s").to_numpy().view(np.uint64), rows.column("n").to_numpy()
     order = np.argsort(common)
@@ -85,31 +92,32 @@ def _sets_of(docs: DataFrame, nodes: DataFrame, pairs: DataFrame, id_col: str, t
     words[bits.column("word").to_numpy()] = bits.column("bits").to_numpy()
     wanted = docs.sparkSession.sparkContext.broadcast(words)
 
-    def again(text, at):
-        if not (int(wanted.value[at >> 6]) >> (at & 63)) & 1:
-            return None
-        s = shingle_set(text, shingle)
-        return digest(s), s.view(np.int64)
+    def again(_, found):
+        return digest(found), found.view(np.int64)
 
-    found = _sets(docs.withColumn("__bit", F.pmod(F.xxhash64(id_col), F.lit(BITS))), text_col, shingle, "node bigint, s array<bigint>", again, "__bit")
+    again.wanted = lambda at: (int(wanted.value[at >> 6]) >> (at & 63)) & 1
+    bit = fresh(docs.columns, "bit")
+    found = _sets(docs.withColumn(bit, F.pmod(F.xxhash64(id_col), F.lit(BITS))), text_col, shingle, _fields("node bigint, s array<bigint>"), again, bit)
     return materialise(found.dropDuplicates(["node"]), "jaccard")
 
 
-def near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 5, threshold: Fraction = Fraction(4, 5)) -> DataFrame:
+def near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 5, threshold: Fraction = Fraction(4, 5), radius: int = 4) -> DataFrame:
     """One row per input row: id and component_id, the smallest id of those that chains of links reach; linked are documents whose sets of `shingle`-word runs have a Jaccard
     similarity of `threshold` or more. A null id gets its group's component. Null texts and texts without words have the empty set and are one group.
 
-    Exact but for collisions of 64-bit hashes. Equal sets are joined first. Sets as similar as the threshold share a shingle of their prefixes; the size and the place of that shingle in both bound what can be shared.
+    Exact but for collisions of 64-bit hashes. Equal sets are joined first. Then a vantage-point tree finds the sets whose SimHash fingerprints differ in at most `radius` bits. At a similarity of 0.8
+    fingerprints of 64 bits differ in a dozen bits, too many for a tree to prune by, so a search by prefixes finds the rest: sets as similar as the threshold share a shingle of their
+    prefixes; the size and the place of that shingle in both bound what can be shared. Every candidate of either kind is verified on whole sets.
     Where a shingle has many members, all are held against two of them; then every pair is looked at that no chain joins yet, so that many copies of one text are not compared in pairs."""
     spark = docs.sparkSession
     common = spark.sparkContext.broadcast(common_shingles(docs, text_col, shingle))
 
-    def first(text):
-        s = shingle_set(text, shingle)
-        return digest(s), len(s), prefix(s, threshold, *common.value).view(np.int64)
+    def first(key, found):
+        return key, digest(found), len(found), prefix(found, threshold, *common.value).view(np.int64), np.array(fingerprint(found), np.uint64).view(np.int64)
 
-    prints = materialise(_with_ids(docs, id_col, text_col, first), "jaccard")
-    nodes = prints.groupBy("node").agg(F.min(id_col).alias("low"), F.min("size").alias("size"), F.min("prefix").alias("prefix"))
+    schema = T.StructType([T.StructField("id", docs.schema[id_col].dataType), *_fields("node bigint, size int, prefix array<bigint>, fp array<bigint>").fields])
+    prints = materialise(_sets(docs, text_col, shingle, schema, first, id_col), "jaccard")
+    nodes = prints.groupBy("node").agg(F.min("id").alias("low"), F.min("size").alias("size"), F.min("prefix").alias("prefix"), F.min("fp").alias("fp"))
     nodes = materialise(nodes, "jaccard")
     # dealt out once by shingle, for the groups and for the join with them
     places = nodes.where("size > 0").select("node", "size", F.posexplode("prefix").alias("pos", "token")).repartition("token")
@@ -118,7 +126,8 @@ def near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 
     links = spark.createDataFrame([], "a long, b long")
     stars = shared.where(F.col("members") > MANY).select(F.explode(F.array("one", "two")).alias("a"), F.col("node").alias("b")).where("a != b").groupBy(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).agg(F.count("*").alias("c"))
-    stars = materialise(stars.where("c > 1").select("a", "b"), "jaccard")
+    near = linked(nodes.where("size > 0"), radius)
+    stars = materialise(stars.where("c > 1").select("a", "b").unionAll(near.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))).distinct(), "jaccard")
     if stars.limit(1).count():
         links = materialise(_similar(stars, _sets_of(docs, nodes, stars, id_col, text_col, shingle), threshold), "jaccard")
 
@@ -138,19 +147,4 @@ def near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     pairs = materialise(pairs.where(most * (p + q) >= (F.col("n") + F.col("m")) * p).select("a", "b"), "jaccard")
     links = links.unionAll(materialise(_similar(pairs, _sets_of(docs, nodes, pairs, id_col, text_col, shingle), threshold), "jaccard"))
 
-    group = connected(links)
-    low = nodes.select("node", "low").join(group, "node", "left").select("node", "low", F.coalesce("root", "node").alias("root"))
-    low = materialise(low, "jaccard")
-    least = low.groupBy("root").agg(F.min("low").alias("component_id"))
-    return prints.select(id_col, "node").join(low.select("node", "root").join(least, "root").select("node", "component_id"), "node").select(id_col, "component_id")
-
-
-def _with_ids(docs: DataFrame, id_col: str, text_col: str, row) -> DataFrame:
-    schema = T.StructType([docs.schema[id_col], *(T.StructField(n, t) for n, t in (("node", T.LongType()), ("size", T.IntegerType()), ("prefix", T.ArrayType(T.LongType()))))])
-
-    def run(batches):
-        for batch in (part for whole in batches for part in slices(whole, 1)):
-            out = [row(text) for text in batch.column(1).cast(pa.binary()).to_pylist()]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([r[0] for r in out], pa.int64()), pa.array([r[1] for r in out], pa.int32()), pa.array([r[2] for r in out], pa.list_(pa.int64()))], [id_col, "node", "size", "prefix"])
-
-    return docs.select(id_col, text_col).mapInArrow(run, schema)
+    return prints.select(F.col("id").alias(id_col), "node").join(component_ids(nodes, connected(links)), "node").select(id_col, "component_id")

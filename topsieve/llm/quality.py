@@ -2,9 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
 from dataclasses import dataclass, field
-from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -13,97 +11,46 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .common import materialise, slices
+from .hashing import GROUP, Words, distinct, segments, spread
 
-#: Labelled rows that are used at most; bits of the hashed n-grams (half of the buckets for words, a quarter for word beginnings, a quarter for pairs, signs and repetitions);
-#: pseudo-count; standard errors by which a target count is raised before it is compared; bytes of word beginnings; bytes of text that are looked at together.
-LABELS, BITS, PRIOR, SURE, HEADS, GROUP = 40_000, 20, 1.0, 5.0, (4, 5, 6), 1 << 20
+#: Labelled rows that are used at most; bits of the hashed n-grams (half of the buckets for words, a quarter for word beginnings, a quarter for signs and repetitions);
+#: pseudo-count; standard errors by which a target count is raised before it is compared; bytes of word beginnings.
+LABELS, BITS, PRIOR, SURE, HEADS = 40_000, 22, 1.0, 5.0, (4, 5, 6)
 WEIGHT = "__topsieve_weight"
 #: Bytes of words (letters and all of UTF-8's sequences), numbers and signs; 0 parts tokens.
 _CLASS = np.array([0 if c <= 0x20 or c == 0x7F else 2 if chr(c).isdigit() else 1 if c >= 0x80 or chr(c).isalpha() else 3 for c in range(256)], np.uint8)
-_BASE, _MIX, _MIX2 = 0x9E3779B97F4A7C15, np.uint64(0xC2B2AE3D27D4EB4F), np.uint64(0x165667B19E3779F9)
 
 
-@lru_cache(maxsize=1)
-def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    """Powers of an odd number and of its inverse, modulo 2^64."""
-
-    def of(base: int) -> np.ndarray:
-        out = np.full(n + 1, base, np.uint64)
-        out[0] = 1
-        return np.cumprod(out, dtype=np.uint64)
-
-    return of(_BASE), of(pow(_BASE, -1, 1 << 64))
-
-
-def _spread(h: np.ndarray) -> np.ndarray:
-    """40 bits of a hash, each of which depends on all of its bits."""
-    h = (h ^ (h >> np.uint64(29))) * _MIX
-    return ((h ^ (h >> np.uint64(32))) * _MIX2) >> np.uint64(24)
-
-
-def _distinct(values: np.ndarray) -> np.ndarray:
-    """Ascending, each once; by sorting, which NumPy does faster than by hashing."""
-    values = np.sort(values)
-    return values[np.concatenate([[True], values[1:] != values[:-1]])] if len(values) else values
-
-
-def _segments(texts: list[str | None]) -> Iterator[list[tuple[int, bytes]]]:
-    """(row, bytes) in groups of about GROUP bytes; longer texts are cut after white space, wherever the group."""
-    held, size = [], 0
-    for row, text in enumerate(texts):
-        data = text.lower().encode("utf-8", "surrogatepass") if text else b""
-        at = 0
-        while at < len(data):
-            end = len(data)
-            if end - at > GROUP:
-                cut_ = max(data.rfind(b" ", at + 1, at + GROUP), data.rfind(b"\n", at + 1, at + GROUP))
-                end = cut_ + 1 if cut_ > at else at + GROUP
-            if held and size + end - at > GROUP:
-                yield held
-                held, size = [], 0
-            held.append((row, data[at:end]))
-            size += end - at
-            at = end
-    if held:
-        yield held
+def _hash40(h: np.ndarray) -> np.ndarray:
+    return spread(h) >> np.uint64(24)
 
 
 def ngrams(texts: list[str | None], bits: int = BITS) -> tuple[np.ndarray, np.ndarray]:
-    """(row, bucket) of the texts' n-grams, each once, ascending: words, word beginnings, pairs of neighbours; and in powers of two which share of its tokens follow their like, follow their like one
+    """(row, bucket) of the texts' n-grams, each once, ascending: words and word beginnings; and in powers of two which share of its tokens follow their like, follow their like one
     token later, and are a certain sign. None for null and for texts without tokens. Whole arrays of bytes are hashed at once: a token's hash is a difference of running sums."""
     half, quarter, shift = np.uint64((1 << (bits - 1)) - 1), np.uint64((1 << (bits - 2)) - 1), np.uint64(bits)
     beginnings, rest = half + np.uint64(1), half + quarter + np.uint64(2)
     keys: list[np.ndarray] = []
     total, again, later = (np.zeros(len(texts), np.int64) for _ in range(3))
     signs: list[np.ndarray] = []
-    for group in _segments(texts):
-        data = np.frombuffer(b"\0".join([x for _, x in group]) + b"\0", np.uint8)
-        up, down = (p[: len(data) + 1] for p in _powers(max(2 * GROUP, 1 << (len(data)).bit_length())))
-        kind = _CLASS[data]
-        start = np.concatenate([[0], np.flatnonzero(kind[1:] != kind[:-1]) + 1])
-        end = np.append(start[1:], len(data))
-        real = kind[start] > 0
-        start, end = start[real], end[real]
-        if not len(start):
+    for group in segments([text.lower().encode("utf-8", "surrogatepass") if text else None for text in texts]):
+        words = Words(group, _CLASS)
+        row, h = words.row, words.hash
+        if not len(row):
             continue
-        sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(data * up[:-1], dtype=np.uint64)])
-        h = (sums[end] - sums[start]) * down[start]
-        first = np.cumsum([0, *(len(x) + 1 for _, x in group[:-1])])
-        row = np.array([r for r, _ in group], np.int64)[np.searchsorted(first, start, "right") - 1]
-        place, word = row.astype(np.uint64) << shift, _spread(h)
+        place, word = row.astype(np.uint64) << shift, _hash40(h)
         total += np.bincount(row, minlength=len(texts))
-        keys.append(_distinct(place | (word & half)))
-        size, letters = end - start, kind[start] == 1
+        keys.append(distinct(place | (word & half)))
+        letters = words.kind == 1
         for n in HEADS:
-            at = np.flatnonzero(letters & (size > n))
-            begin = _spread((sums[start[at] + n] - sums[start[at]]) * down[start[at]] + np.uint64(n))
-            keys.append(_distinct(place[at] | (beginnings + (begin & quarter))))
-        same = row[1:] == row[:-1]
-        equal = h[1:] == h[:-1]
+            at = np.flatnonzero(letters & (words.size > n))
+            begin = _hash40(words.beginnings(at, n) + np.uint64(n))
+            keys.append(distinct(place[at] | (beginnings + (begin & quarter))))
+        same, equal = row[1:] == row[:-1], h[1:] == h[:-1]
         again += np.bincount(row[1:][same & equal], minlength=len(texts))
         third = (row[2:] == row[:-2]) & (h[2:] == h[:-2]) & ~equal[1:]
         later += np.bincount(row[2:][third], minlength=len(texts))
-        at = np.flatnonzero(kind[start] == 3)
+        at = np.flatnonzero(words.kind == 3)
         signs.append((row[at].astype(np.uint64) << np.uint64(40)) | word[at])
     if not keys:
         return np.zeros(0, np.int64), np.zeros(0, np.int64)
@@ -112,8 +59,8 @@ def ngrams(texts: list[str | None], bits: int = BITS) -> tuple[np.ndarray, np.nd
     for what, row, n in ((sign & np.uint64((1 << 40) - 1), (sign >> np.uint64(40)).astype(np.int64), count), (np.full(len(texts), 1 << 41, np.uint64), rows, again), (np.full(len(texts), 1 << 42, np.uint64), rows, later)):
         share = np.floor(np.log2(np.maximum(total[row], 1) / np.maximum(n, 1))).astype(np.uint64)
         at = np.flatnonzero((n > 0) & (share < 5))
-        keys.append(row[at].astype(np.uint64) << shift | (rest + (_spread(what[at] * np.uint64(8) + share[at]) & quarter)))
-    both = _distinct(np.concatenate(keys))
+        keys.append(row[at].astype(np.uint64) << shift | (rest + (_hash40(what[at] * np.uint64(8) + share[at]) & quarter)))
+    both = distinct(np.concatenate(keys))
     return (both >> shift).astype(np.int64), (both & ((np.uint64(1) << shift) - np.uint64(1))).astype(np.int64)
 
 

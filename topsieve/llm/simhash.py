@@ -10,11 +10,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import blank_words, materialise, slices
-from .components import connected
+from .common import blank_words, fresh, materialise, slices
+from .components import component_ids, connected
 
-#: Fingerprints that one shard of the tree should hold; fingerprints the top of the tree is fitted on, for each shard and in all.
-LEAF, SAMPLE_PER_LEAF, SAMPLE_MOST = 1 << 16, 1024, 1 << 20
+#: Fingerprints that one shard of the tree should hold; fingerprints the top of the tree is fitted on, for each shard (at best, at least) and in all.
+LEAF, SAMPLE_PER_LEAF, SAMPLE_LEAST, SAMPLE_MOST = 1 << 16, 1024, 16, 1 << 20
 #: Shards of at most so many fingerprints are compared directly.
 DIRECT = 192
 _SEED = 42
@@ -174,8 +174,8 @@ def linked(nodes: DataFrame, radius: int, margin: int | None = None, words: int
     margin = radius if margin is None else margin
     spark = nodes.sparkSession
     shards = max(1, -(-nodes.count() // leaf))
-    depth = min((shards - 1).bit_length(), (SAMPLE_MOST // SAMPLE_PER_LEAF).bit_length() - 1)
-    sample = nodes.orderBy(F.xxhash64("fp"), "node").limit(SAMPLE_PER_LEAF << depth).select("fp").toArrow() if depth else None
+    depth = min((shards - 1).bit_length(), (SAMPLE_MOST // SAMPLE_LEAST).bit_length() - 1)
+    sample = nodes.orderBy(F.xxhash64("fp"), "node").limit(min(SAMPLE_PER_LEAF << depth, SAMPLE_MOST)).select("fp").toArrow() if depth else None
     flat = np.zeros((0, words), np.uint64) if sample is None else sample.column(0).combine_chunks().flatten().to_numpy().view(np.uint64).reshape(-1, words)
     tree = spark.sparkContext.broadcast(Tree.fit(flat, depth))
 
@@ -202,25 +202,35 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     Decides by fingerprints alone: at the defaults (five-word shingles, 256 bits, at most 44 differing bits) sets of Jaccard similarity 0.8 are not always linked and
     less similar ones sometimes are; deduplicate() decides by the sets themselves. With margin=None (default) routing is exact; a smaller margin than the radius loses links. Copies have one fingerprint and are joined before anything is compared. Null texts
     and texts without words share fingerprint zero. A null id gets its group's component; a group of null ids alone has a null component."""
-    prints = materialise(fingerprints(docs, id_col, text_col, shingle, words).withColumn("node", F.col("fp")[0] if words == 1 else F.xxhash64("fp")), "simhash")
-    nodes = materialise(prints.groupBy("node").agg(F.min(id_col).alias("low"), F.min("fp").alias("fp")), "simhash")
+    prints = materialise(fingerprints(docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")), "id", "text", shingle, words).withColumn("node", F.col("fp")[0] if words == 1 else F.xxhash64("fp")), "simhash")
+    nodes = materialise(prints.groupBy("node").agg(F.min("id").alias("low"), F.min("fp").alias("fp")), "simhash")
     groups = connected(linked(nodes, radius, margin, words, leaf))
-    root = F.coalesce("root", "node")
-    low = materialise(nodes.join(groups, "node", "left").select("node", "low", root.alias("root")), "simhash")
-    least = low.groupBy("root").agg(F.min("low").alias("component_id"))
-    return prints.join(low.select("node", "root").join(least, "root").select("node", "component_id"), "node").select(id_col, "fp", "component_id")
+    return prints.join(component_ids(nodes, groups), "node").select(F.col("id").alias(id_col), "fp", "component_id")
 
 
 def deduplicate(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
-    """The documents, with all their columns, that have the smallest id of their group of near duplicates by exact Jaccard similarity; of rows that share that id, one. Rows without
-    id can't be told apart in groups and stay. Options as for jaccard.near_copies()."""
+    """The documents, with all their columns, that have the smallest id of their group of near duplicates: SimHash neighbours and all other pairs of enough exact Jaccard similarity; of rows that share that
+    id, one. Rows without id can't be told apart in groups and stay. Options as for jaccard.near_copies().
+
+    Only texts that may go are shuffled: a bitmap over the hashes of the ids to drop, of bounded size and broadcast, lets the others pass where they are read; its false hits are settled by the exact join."""
     from .jaccard import near_copies
 
     named = docs.where(F.col(id_col).isNotNull())
     groups = near_copies(named, id_col, text_col, **options)
-    keep = materialise(groups.where(F.col(id_col) == F.col("component_id")).groupBy(F.col(id_col).alias("__keep")).agg(F.count("*").alias("__n")), "simhash")
-    # the list of kept ids grows with the documents: both sides are dealt out by id at every size, never broadcast
-    out = named.join(keep.hint("merge"), F.col(id_col) == F.col("__keep"))
-    if keep.where("__n > 1").limit(1).count():
-        out = out.dropDuplicates([id_col])
-    return out.select(docs.columns).unionByName(docs.where(F.col(id_col).isNull()))
+    per_id = groups.groupBy(F.col(id_col).alias("id")).agg(F.count("*").alias("n"), F.min("component_id").alias("component_id"))
+    some = materialise(per_id.where((F.col("id") != F.col("component_id")) | (F.col("n") > 1)).select("id", (F.col("id") == F.col("component_id")).alias("stays")), "simhash")
+    n = some.count()
+    if not n:
+        return docs
+    bits = min(1 << 28, max(1 << 16, 1 << (16 * n).bit_length()))
+    bit = F.pmod(F.xxhash64("id"), F.lit(bits))
+    bitmap = some.select(bit.alias("bit")).groupBy(F.floor(F.col("bit") / 64).alias("word")).agg(F.expr("bit_or(shiftleft(1L, cast(bit % 64 as int)))").alias("bits"))
+    word, mask, at = (fresh(docs.columns, c) for c in ("word", "bits", "bit"))
+    marked = docs.withColumn(at, F.pmod(F.xxhash64(id_col), F.lit(bits))).join(F.broadcast(bitmap.toDF(word, mask)), F.col(word) == F.floor(F.col(at) / 64), "left")
+    hit = F.col(id_col).isNotNull() & F.coalesce(F.expr(f"shiftright(`{mask}`, cast(`{at}` % 64 as int)) & 1L") == 1, F.lit(False))
+    drop, stay = (some.where(c).select(F.col("id").alias(at)) for c in ("not stays", "stays"))
+    may_go = marked.where(hit).select(docs.columns)
+    kept = may_go.join(drop, F.col(id_col) == F.col(at), "left_anti")
+    if stay.limit(1).count():
+        kept = kept.dropDuplicates([id_col])
+    return marked.where(~hit).select(docs.columns).unionByName(kept)
