@@ -40,6 +40,14 @@ def shared_folder(spark: SparkSession) -> str:
     return found.rstrip("/")
 
 
+def fresh(columns: list[str], name: str) -> str:
+    """A column name that none of `columns` has, whatever its case."""
+    taken, out = {c.lower() for c in columns}, f"__{name}"
+    while out.lower() in taken:
+        out += "_"
+    return out
+
+
 def staging_path(spark: SparkSession, name: str) -> str:
     return f"{shared_folder(spark)}/topsieve-{name}-{uuid.uuid4().hex}"
 
