@@ -117,7 +117,7 @@ class Tagger:
     first: np.ndarray
     cache: dict[bytes, int] = field(default_factory=dict)
     known: np.ndarray | None = None  # emissions of the words in the cache; row 0 stands for ends, row 1 for words without letters
-    most: int = 100_000
+    most: int = 40_000
 
     def __getstate__(self):
         return self.__dict__ | {"cache": {}, "known": None, "weight": self.weight.astype(np.float32)}
@@ -231,7 +231,7 @@ def train(docs: DataFrame, sample: int = SAMPLE, where=None, id_col: str = "doc_
     return fit(got)
 
 
-def identify(docs: DataFrame, model: Tagger, id_col: str = "doc_id", text_col: str = "text", spans: bool = False, chunk: int = 1 << 20) -> DataFrame:
+def identify(docs: DataFrame, model: Tagger, id_col: str = "doc_id", text_col: str = "text", spans: bool = False, chunk: int = 1 << 18) -> DataFrame:
     """One row per input row: id, lang_pred (the label with the largest sum of posteriors over the words; `und` for null texts and texts
     without letters), score (that sum by the number of words; 0 for und), n_words; with spans also `spans`, an array of (lang, words) of neighbouring words with one most likely label.
 
@@ -262,7 +262,7 @@ def identify(docs: DataFrame, model: Tagger, id_col: str = "doc_id", text_col: s
         return pa.RecordBatch.from_arrays(cols, [f.name for f in fields])
 
     def run(batches):
-        for batch in (part for whole in batches for part in slices(whole, 1)):
+        for batch in (part for whole in batches for part in slices(whole, 1, 1 << 19)):
             texts = batch.column(1).to_pylist()
             for a, b in _groups(texts, chunk):
                 yield label(batch.column(0).slice(a, b - a), texts[a:b])
@@ -270,7 +270,7 @@ def identify(docs: DataFrame, model: Tagger, id_col: str = "doc_id", text_col: s
     return docs.select(id_col, text_col).mapInArrow(run, schema)
 
 
-def keep_known(docs: DataFrame, model: Tagger, least: float, text_col: str = "text", chunk: int = 1 << 20) -> DataFrame:
+def keep_known(docs: DataFrame, model: Tagger, least: float, text_col: str = "text", chunk: int = 1 << 18) -> DataFrame:
     """The documents, with all their columns, whose lang_pred is not `und` and whose score is `least` or more. Rows are filtered where they are read."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
     place = docs.columns.index(text_col)
@@ -281,7 +281,7 @@ def keep_known(docs: DataFrame, model: Tagger, least: float, text_col: str = "te
         return (counts > 0) & (sums.shape[1] > 0) & (best >= least * counts)
 
     def run(batches):
-        for batch in (part for whole in batches for part in slices(whole, place)):
+        for batch in (part for whole in batches for part in slices(whole, place, 1 << 19)):
             texts = batch.column(place).to_pylist()
             keep = [good(texts[a:b]) for a, b in _groups(texts, chunk)]
             yield batch.filter(pa.array(np.concatenate(keep) if keep else np.zeros(0, bool)))

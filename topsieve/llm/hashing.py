@@ -8,7 +8,7 @@ from functools import lru_cache
 import numpy as np
 
 #: Bytes of text that are looked at together.
-GROUP = 1 << 20
+GROUP = 1 << 19
 _BASE, _MIX, _MIX2 = 0x9E3779B97F4A7C15, np.uint64(0xC2B2AE3D27D4EB4F), np.uint64(0x165667B19E3779F9)
 #: Words between ASCII white space (space and \x09-\x0D); the byte 0 parts texts and never comes from one, see clean().
 BLANKS = np.array([0 if c in (0x20, 0) or 0x09 <= c <= 0x0D else 1 for c in range(256)], np.uint8)
@@ -112,10 +112,10 @@ def shingles(texts: list[bytes | None], k: int) -> list[np.ndarray]:
         if b - a > k - 1:
             out.append(distinct(runs[a : b - k + 1]))
         elif b > a:
-            few = np.uint64(b - a)
+            few = np.array([b - a], np.uint64)
             for x in h[a:b]:
-                few = spread(np.array([few * np.uint64(_BASE) + x], np.uint64))[0]
-            out.append(np.array([few], np.uint64))
+                few = spread(few * np.uint64(_BASE) + x)
+            out.append(few)
         else:
             out.append(np.zeros(0, np.uint64))
     return out

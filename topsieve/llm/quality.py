@@ -15,7 +15,7 @@ from .hashing import GROUP, Words, distinct, segments, spread
 
 #: Labelled rows that are used at most; bits of the hashed n-grams (half of the buckets for words, a quarter for word beginnings, a quarter for signs and repetitions);
 #: pseudo-count; standard errors by which a target count is raised before it is compared; bytes of word beginnings.
-LABELS, BITS, PRIOR, SURE, HEADS = 40_000, 22, 1.0, 5.0, (4, 5, 6)
+LABELS, BITS, PRIOR, SURE, HEADS = 40_000, 21, 1.0, 5.0, (4, 5, 6)
 WEIGHT = "__topsieve_weight"
 #: Bytes of words (letters and all of UTF-8's sequences), numbers and signs; 0 parts tokens.
 _CLASS = np.array([0 if c <= 0x20 or c == 0x7F else 2 if chr(c).isdigit() else 1 if c >= 0x80 or chr(c).isalpha() else 3 for c in range(256)], np.uint8)
@@ -114,10 +114,10 @@ def fit(docs: DataFrame, known: dict, id_col: str = "doc_id", text_col: str = "t
             row, bucket = ngrams(batch.column(1).to_pylist(), bits)
             member = np.array([key in good.value for key in batch.column(0).to_pylist()], bool)
             documents = np.unique(row)
-            raw[:-1] += np.bincount(bucket, minlength=1 << bits)
+            np.add.at(raw, bucket, 1)
             raw[-1] += len(documents)
             if member.any():
-                target[:-1] += np.bincount(bucket[member[row]], minlength=1 << bits)
+                np.add.at(target, bucket[member[row]], 1)
                 target[-1] += int(member[documents].sum())
         full = np.flatnonzero(raw)
         for at in range(0, len(full), 1 << 16):
