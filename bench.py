@@ -42,8 +42,9 @@ def main() -> None:
     queries = {
         "topk_sieve": lambda: topk(lines, by, k, strategy="sieve", opts=opts),
         "topk_auto": lambda: topk(lines, by, k),
+        "topk_adaptive": lambda: topk(lines, by, k, strategy="adaptive"),
         "topk_queue": lambda: topk(lines, by, k, strategy="queue"),
-        "topk_waves": lambda: topk(lines, by, k, strategy="waves", opts=opts, parts=8),
+        "topk_waves": lambda: topk(lines, by, k, strategy="waves", opts=opts),
         "topk_keyscan": lambda: topk(lines, by, k, strategy="keyscan"),
         "topk_half": lambda: topk(lines, by, n // 2, strategy="sieve", opts=Options(mem_rows=50_000)),
         "base_full_sort": lambda: baselines.full_sort(lines, by, k),

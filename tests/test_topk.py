@@ -11,12 +11,11 @@ from topsieve.operators import baselines, merge
 from topsieve.operators.finish import exact_take
 from topsieve.operators.grouped import topk_grouped
 from topsieve.operators.segmented import topk_segmented
-from topsieve.operators.sieve import Options, buckets_of, relational_cutoff, sieve
+from topsieve.operators.sieve import Options, buckets_of, metrics_of, relational_cutoff, sieve
 from topsieve.measure import survivors
 from topsieve.operators.topk import topk
 from topsieve.plans.choose import choose
-from topsieve.plans.waves import run_waves
-from topsieve.functions.spec import Budget
+from topsieve.plans.waves import run_waves, split_groups
 from topsieve.session import materialise
 from topsieve.sources.tables import load
 
@@ -57,7 +56,7 @@ def test_nothing(spark):
     df, by = frame(spark), SortSpec.of("x", "id")
     assert topk(df, by, 0).count() == 0
     for strategy in ("sieve", "queue", "keyscan", "waves"):
-        assert topk(df.limit(0), by, 5, strategy=strategy, parts=2).count() == 0
+        assert topk(df.limit(0), by, 5, strategy=strategy).count() == 0
 
 
 def test_equal_keys_and_sorted_input(spark):
@@ -86,7 +85,7 @@ def test_more_buckets_keep_fewer_rows(spark):
 def test_waves_share_one_model(spark, small):
     df, by = load(spark, small, "lineitem").repartition(16), SortSpec.of("l_extendedprice", "l_orderkey", "l_partkey")
     stored = materialise(df, "t")
-    staged = run_waves(stored, by, 90, Options(mem_rows=21), 16)
+    staged = run_waves(stored, by, 90, Options(mem_rows=21))
     private = survivors(materialise(sieve(stored, by, 90, Options(mem_rows=21)), "t"))
     assert staged.waves > 2 and staged.measures["rows_out"] < private
     want = [r[0] for r in stored.orderBy(*by.order()).limit(90).select("l_orderkey").collect()]
@@ -149,4 +148,92 @@ def test_baselines_agree(spark):
 
 def test_choice(spark, small):
     df = load(spark, small, "lineitem")
-    assert choose(df, 10).strategy == "queue" and choose(df, 500, budget=Budget(rows=100)).strategy == "sieve"
+    assert choose(df, 10).strategy == "queue" and choose(df, 20_000).strategy == "adaptive"
+    many = materialise(df.repartition(6), "t")
+    assert choose(many, 20_000).strategy == choose(many.where("l_quantity < 10").select("l_orderkey"), 20_000).strategy == "waves"
+    assert choose(many.groupBy("l_orderkey").count(), 20_000).strategy == "adaptive"
+
+
+@pytest.mark.parametrize("k,mem_bytes,switches", [(50, 1 << 20, 0), (50, 8_000, 1), (3000, 1 << 22, 0), (3000, 9_000, 1), (200, 30_000, 1)])
+def test_queue_becomes_run_generation_in_mid_run(spark, k, mem_bytes, switches):
+    """Rows are narrow at first and turn wide, so that k of them no longer fit."""
+    rows = [(i * 7919 % 2003, "x" * (5 if i < 1200 else 600)) for i in range(2003)]
+    df, by = spark.createDataFrame(rows, "id long, pad string").coalesce(1), SortSpec.of("id desc")
+    opts = Options(mem_bytes=mem_bytes, rungen="adaptive")
+    kept = materialise(sieve(df, by, k, opts), "t")
+    seen = {r[0]: r[1] for r in metrics_of(kept).collect()}
+    assert seen["switches"] == switches and seen["rows_in"] == 2003
+    want = [r["id"] for r in df.orderBy(F.desc("id")).limit(k).collect()]
+    assert [r["id"] for r in topk(df, by, k, strategy="adaptive", opts=opts).collect()] == want
+    assert [r["id"] for r in topk(df, by, k, strategy="auto", opts=opts).collect()] == want
+
+
+def test_waves_keep_filters_and_copy_nothing(spark, small):
+    by = SortSpec.of("l_extendedprice", "l_orderkey", "l_partkey")
+    stored = materialise(load(spark, small, "lineitem").repartition(16), "t")
+    df = stored.where("l_quantity < 20").select("l_orderkey", "l_partkey", "l_extendedprice")
+    files = split_groups(df, first=2)[0]
+    assert len(files) == 2
+    plan = df.where(F.col("_metadata.file_path").isin(files))._jdf.queryExecution()
+    assert plan.executedPlan().toString().count("FileScan") == 1
+    assert df.where(F.col("_metadata.file_path").isin(files)).rdd.getNumPartitions() <= 2
+    staged = run_waves(df, by, 90, Options(mem_rows=21))
+    assert staged.waves > 2 and staged.measures["rows_in"] <= df.count()
+    want = [r[0] for r in df.orderBy(*by.order()).limit(90).collect()]
+    assert [r["l_orderkey"] for r in exact_take(staged.keyed, by, 90).collect()] == want
+
+
+def test_external_merges_leave_no_files(spark, tmp_path, monkeypatch):
+    import os
+
+    import pyarrow as pa
+
+    from topsieve.functions import rungen
+    from topsieve.functions.model import CutoffModel
+
+    monkeypatch.setenv("SPARK_LOCAL_DIRS", str(tmp_path))
+    monkeypatch.setattr(rungen, "BATCH", 7)
+    by, r = SortSpec.of("x"), random.Random(8)
+    values = [r.randint(0, 500) for _ in range(900)]
+    table = pa.table({"__r0": pa.array([0] * 900, pa.int8()), "__k0": pa.array(values, pa.int64())})
+    for merges in (None, 1, 0):
+        writer = rungen.RunWriter(by, CutoffModel(100), NoBuckets(), 100, frozenset({"admit", "spill"}), True, rungen.Counters())
+        out = [t for _, t in rungen.early_merge(100, 3, merges)(iter([table.slice(0, 500), table.slice(500)]), by, 25, writer)]
+        assert pa.concat_tables(out).column("__k0").to_pylist() == sorted(values)[:100]
+        assert os.listdir(tmp_path) == []
+
+
+def test_reserved_names_and_staging(spark, tmp_path):
+    import os
+
+    from topsieve.session import shared_folder, staging
+
+    with pytest.raises(ValueError):
+        topk(spark.range(3).withColumn("__k0", F.lit(1)), SortSpec.of("id"), 2, strategy="sieve")
+    top = shared_folder(spark).removeprefix("file:")
+    before = set(os.listdir(top))
+    with staging(spark):
+        assert materialise(spark.range(5), "gone").count() == 5
+        assert set(os.listdir(top)) != before
+    assert set(os.listdir(top)) == before
+
+
+def test_groups_of_tasks_are_tightened(spark):
+    from topsieve.functions.sizing import PerGroup
+    from topsieve.operators.grouped import group_buckets
+
+    df, by = spark.range(0, 40_000, numPartitions=1).select("id", F.pmod("id", F.lit(3)).alias("g"), F.pmod(F.col("id") * 7919, F.lit(40_009)).alias("v")), SortSpec.of("v")
+    buckets = group_buckets(by.with_key(df), by, 100, ["g"], PerGroup(2, 200))
+    assert buckets.count() < 60  # not a row for every batch and group
+    got = {(r["g"], r["v"]) for r in topk_grouped(df, by, 100, ["g"], "sieve").collect()}
+    assert got == {(r["g"], r["v"]) for r in topk_grouped(df, by, 100, ["g"], "window").collect()}
+
+
+def test_segments_beyond_the_queue(spark, monkeypatch):
+    from topsieve.operators import segmented
+
+    monkeypatch.setattr(segmented, "QUEUE_ROWS", 0)
+    df = frame(spark)
+    for k in (10, 150, 399, 1000):
+        want = [r["id"] for r in df.orderBy("n", F.desc("x"), "id").limit(k).collect()]
+        assert [r["id"] for r in topk_segmented(df, SortSpec.of("n"), SortSpec.of("x desc", "id"), k, Options(mem_rows=9)).collect()] == want

@@ -11,6 +11,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+#: Column names that the operators use for themselves, beside those of keys.
+RESERVED = frozenset({"__kind", "__run", "__n", "__name", "__pid", "__pos", "__rank", "__at", "__first"})
 #: Filler values of a key's type, for rows whose key is null or NaN.
 _FILL = {T.StringType: "", T.BinaryType: b"", T.BooleanType: False}
 
@@ -59,7 +61,9 @@ class SortSpec:
         return [F.col(c).asc() if asc else F.col(c).desc() for c, asc in self.directions()]
 
     def with_key(self, df: DataFrame) -> DataFrame:
-        """df and its key columns. Maps and variants can't be ordered."""
+        """df and its key columns. Maps and variants can't be ordered; names of key columns (__r0, __k0 ...) are reserved."""
+        if clash := {c.lower() for c in df.columns} & (set(self.columns()) | RESERVED):
+            raise ValueError(f"reserved column names: {sorted(clash)}")
         out = {}
         for i, k in enumerate(self.keys):
             c = F.expr(k.expr)

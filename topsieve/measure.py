@@ -12,7 +12,7 @@ from .functions.spec import SortSpec
 from .operators.sieve import KIND, ROW, buckets_of, metrics_of, relational_cutoff
 from .session import materialise
 
-SCHEMA = "workload string, method string, n long, k long, m long, buckets int, runs long, rows_spilled long, cutoff_rank_ratio double, reduction double, filtered double, dropped_admit long, dropped_spill long, consolidations long, seconds double, speedup double, memory_seconds double"
+SCHEMA = "workload string, method string, n long, k long, m long, buckets int, runs long, rows_spilled long, cutoff_rank_ratio double, reduction double, filtered double, dropped_admit long, dropped_spill long, consolidations long, seconds double, speedup double, memory_seconds double, cost_ratio double"
 
 
 def timed(action: Callable[[], object], repeat: int = 1) -> tuple[object, float]:

@@ -50,9 +50,9 @@ def unfiltered(df: DataFrame, by: SortSpec, k: int, mem_rows: int, rungen: str =
     return sieve(df, by, k, Options(mem_rows=mem_rows, sizing=NoBuckets(), rungen=rungen))
 
 
-def optimised_sort_task(df: DataFrame, by: SortSpec, k: int, mem_rows: int, fan_in: int = 10) -> DataFrame:
-    """Optimised external merge sort: runs of at most k rows, and an early merge step after every fan_in runs whose k-th row is a cutoff."""
-    return sieve(df, by, k, Options(mem_rows=mem_rows, sizing=NoBuckets(), rungen="merge", fan_in=fan_in))
+def optimised_sort_task(df: DataFrame, by: SortSpec, k: int, mem_rows: int, fan_in: int = 10, merges: int | None = None) -> DataFrame:
+    """Optimised external merge sort: runs of at most k rows in files, and an early merge step after every fan_in runs (at most `merges` of them) whose k-th row is a cutoff. The task gives the merged first k rows."""
+    return sieve(df, by, k, Options(mem_rows=mem_rows, sizing=NoBuckets(), rungen="merge", fan_in=fan_in, merges=merges))
 
 
 def finish_task(sieved: DataFrame, by: SortSpec, k: int) -> DataFrame:

@@ -13,8 +13,8 @@ QUEUE_ROWS = 100_000
 _PID, _POS = "__pid", "__pos"
 
 
-def exact_take(keyed: DataFrame, by: SortSpec, k: int, offset: int = 0, parts: int | None = None, queue_rows: int = QUEUE_ROWS) -> DataFrame:
-    """Rows offset + 1 ... offset + k of keyed (a frame with by's key columns) in query order, without the key columns."""
+def exact_take(keyed: DataFrame, by: SortSpec, k: int, offset: int = 0, parts: int | None = None, queue_rows: int = QUEUE_ROWS, ordered: bool = True) -> DataFrame:
+    """Rows offset + 1 ... offset + k of keyed (a frame with by's key columns), without the key columns, in query order if ordered."""
     order = by.key_order()
     if k <= 0:
         return keyed.limit(0).drop(*by.columns())
@@ -23,7 +23,8 @@ def exact_take(keyed: DataFrame, by: SortSpec, k: int, offset: int = 0, parts: i
         return (out.offset(offset) if offset else out).limit(k).drop(*by.columns())
     placed, start = positions(keyed, order, parts)
     at = start[F.col(_PID)] + F.col(_POS)
-    return placed.where((at >= offset) & (at < offset + k)).orderBy(*order).drop(_PID, _POS, *by.columns())
+    taken = placed.where((at >= offset) & (at < offset + k))
+    return (taken.orderBy(*order) if ordered else taken).drop(_PID, _POS, *by.columns())
 
 
 def positions(keyed: DataFrame, order: list, parts: int | None = None):

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.model import CutoffModel
@@ -26,13 +26,13 @@ class RunInfo:
 
 
 def manifest(sieved: DataFrame, by: SortSpec) -> list[RunInfo]:
-    """The runs of a stored sieve result in one partition layout; for studies of merge policies on moderate numbers of runs."""
-    cols, runs = by.columns(), {}
-    lows = sieved.where(F.col(KIND) == ROW).groupBy(RUN).agg(F.count("*").alias("rows"))
-    for r in lows.orderBy(RUN).collect():
-        part = sieved.where((F.col(KIND) == ROW) & (F.col(RUN) == r[0]))
-        first, last = part.orderBy(*by.key_order()).select(*cols).first(), part.orderBy(*_reverse(by)).select(*cols).first()
-        runs[r[0]] = RunInfo(part, r[1], by.bound(tuple(first)), by.bound(tuple(last)), made=r[0])
+    """The runs of a stored sieve result of one partition, from one pass over them: rows, first and last keys, buckets. A few rows for each run reach the driver, however long the runs are."""
+    cols, rows = by.columns(), sieved.where(F.col(KIND) == ROW)
+    up, down = (F.row_number().over(Window.partitionBy(RUN).orderBy(*order)) for order in (by.key_order(), _reverse(by)))
+    ends = rows.select(RUN, *cols, up.alias("__first"), down.alias("__at")).where("__first = 1 or __at = 1").collect()
+    count = {r[RUN]: r["__first"] for r in ends if r["__at"] == 1}
+    low, high = ({r[RUN]: by.bound(tuple(r[c] for c in cols)) for r in ends if r[which] == 1} for which in ("__first", "__at"))
+    runs = {n: RunInfo(rows.where(F.col(RUN) == n), count[n], low[n], high[n], made=n) for n in sorted(count)}
     for *key, n, run in sieved.where(F.col(KIND) == BUCKET).select(*cols, N, RUN).toLocalIterator():
         if run in runs:
             runs[run].buckets.append((by.bound(tuple(key)), n))
@@ -56,11 +56,14 @@ def merge_step(group: list[RunInfo], by: SortSpec, k: int, model: CutoffModel, b
         data = data.unionByName(r.data)
     if model.cutoff is not None:
         data = data.where(by.not_after(model.cutoff.key))
-    run = materialise(data.orderBy(*by.key_order()).limit(k), "merge")
-    keys = [by.bound(tuple(r)) for r in run.orderBy(*by.key_order()).select(*by.columns()).toLocalIterator()]
-    width = max(1, len(keys) // max(2, buckets))
-    own = [(keys[i], width) for i in range(width - 1, len(keys), width)]
-    return RunInfo(run, len(keys), keys[0] if keys else group[0].low, keys[-1] if keys else group[0].high, own, made), len(keys)
+    # the limit's rows are in one partition, in order: their numbers are their places
+    run = materialise(data.orderBy(*by.key_order()).limit(k).withColumn("__at", F.monotonically_increasing_id()), "merge")
+    n = run.count()
+    width = max(1, n // max(2, buckets))
+    ends = run.where((F.col("__at") % width == width - 1) | (F.col("__at") == 0) | (F.col("__at") == n - 1)).select("__at", *by.columns()).collect()
+    keys = {r["__at"]: by.bound(tuple(r[c] for c in by.columns())) for r in ends}
+    own = [(keys[i], width) for i in range(width - 1, n, width)]
+    return RunInfo(run.drop("__at"), n, keys[0] if n else group[0].low, keys[n - 1] if n else group[0].high, own, made), n
 
 
 def merge_all(runs: list[RunInfo], by: SortSpec, k: int, fan_in: int = 4, policy: str = "lowest", buckets: int = 50) -> tuple[DataFrame, dict[str, int]]:
@@ -91,22 +94,28 @@ def merge_all(runs: list[RunInfo], by: SortSpec, k: int, fan_in: int = 4, policy
 
 def floor_key(runs: list[RunInfo], offset: int) -> Bound | None:
     """The highest bucket boundary whose rank is `offset` at most, whatever lies inside buckets: every row up to it can be skipped. None if there is none."""
-    best = None
-    for b in sorted({b for r in runs for b, _ in r.buckets}):
-        most = 0
-        for r in runs:
-            ordered = sorted(r.buckets, key=lambda x: x[0])
-            closed = sum(n for at, n in ordered if at <= b)
-            beyond = next((n for at, n in ordered if b < at), r.rows - sum(n for _, n in ordered))
-            most += closed + (beyond if r.low <= b else 0)
+    events = []  # (key, change of the most rows that can be at or before it, is it a boundary?)
+    for r in runs:
+        ordered = sorted(r.buckets, key=lambda x: x[0])
+        size = [n for _, n in ordered] + [r.rows - sum(n for _, n in ordered)]
+        events.append((r.low, size[0], False))  # from its first key on, a run's first bucket may be passed
+        events += [(at, size[i + 1], True) for i, (at, _) in enumerate(ordered)]  # a bucket is passed: the next one may be
+    events.sort(key=lambda e: e[0])
+    best, most = None, 0
+    for i, (key, more, boundary) in enumerate(events):
+        most += more
         if most > offset:
             break
-        best = b
+        if i + 1 < len(events) and events[i + 1][0] == key:
+            events[i + 1] = (key, events[i + 1][1], boundary or events[i + 1][2])
+        elif boundary:
+            best = key
     return best
 
 
 def merge_with_offset(runs: list[RunInfo], by: SortSpec, k: int, offset: int) -> tuple[DataFrame, int]:
-    """Rows offset + 1 ... offset + k; runs are read from behind the floor key. Also the rows skipped without being merged."""
+    """Rows offset + 1 ... offset + k; runs are read from behind the floor key: the condition on stored key columns lets the scan pass over row groups before it, which are in order within a run. Also the
+    rows skipped without being merged."""
     data = runs[0].data
     for r in runs[1:]:
         data = data.unionByName(r.data)

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable, Iterator
 from dataclasses import dataclass, field, replace
+from functools import partial
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -11,7 +12,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ..functions.model import CutoffModel
-from ..functions.rungen import Counters, RunWriter, early_merge, load_sort_store, replacement_selection
+from ..functions.rungen import Counters, RunWriter, adaptive, early_merge, load_sort_store, replacement_selection
 from ..functions.sizing import PerRun, Sizing
 from ..functions.spec import SortSpec
 
@@ -21,24 +22,29 @@ ROW, BUCKET, METRIC = 0, 1, 2
 
 @dataclass(frozen=True)
 class Options:
-    """mem_rows: rows of a task's memory; mem_bytes: the same in bytes (by the mean row width), if mem_rows is None. sizing and rungen choose buckets and runs; run_cap: rows of a run (default k + offset);
+    """mem_rows: rows of a task's memory; mem_bytes: the same in bytes (by the mean row width), if mem_rows is None. sizing and rungen choose buckets and runs; steps: how finely replacement selection spills; run_cap: rows of a run (default k + offset);
     filter_at: where rows are tested; refine: buckets act within the run that is being written; model_bytes: size at which the model's
     buckets become one; buckets (boundary, rows) of runs already kept start the model."""
 
     mem_rows: int | None = None
     mem_bytes: int = 1 << 30
     sizing: Sizing = field(default_factory=PerRun)
-    rungen: str = "sort"  # sort, replacement or merge
+    rungen: str = "sort"  # sort, replacement, merge, or adaptive: a queue in memory for as long as k rows fit, then sort
+    steps: int = 8  # replacement selection writes this part of the memory at a time
     fan_in: int = 10
+    merges: int | None = None  # early merge steps at most (none: after every fan_in runs)
     run_cap: int | None = None
     filter_at: frozenset[str] = frozenset({"admit", "spill"})
     refine: bool = True
     model_bytes: int = 1 << 20
-    ties: str = "keep"  # keep or any
     seed: tuple = ()
 
     def generator(self, k: int) -> Callable:
-        return {"sort": load_sort_store, "replacement": replacement_selection, "merge": early_merge(k, self.fan_in)}[self.rungen]
+        if self.rungen == "merge":
+            return early_merge(k, self.fan_in, self.merges)
+        if self.rungen == "adaptive":
+            return adaptive(k, (lambda t: t.num_rows <= self.mem_rows) if self.mem_rows is not None else (lambda t: t.nbytes <= self.mem_bytes))
+        return {"sort": load_sort_store, "replacement": partial(replacement_selection, steps=self.steps)}[self.rungen]
 
     def but(self, **changes) -> Options:
         return replace(self, **changes)
@@ -54,8 +60,9 @@ def sieve_task(by: SortSpec, k: int, opts: Options, payload: list[str], schema:
         first = next((b for b in batches if b.num_rows), None)
         if first is None:
             return
-        memory = opts.mem_rows if opts.mem_rows is not None else max(1, int(opts.mem_bytes / max(1, first.nbytes / first.num_rows)))
-        writer = RunWriter(by, model, opts.sizing, opts.run_cap or k, opts.filter_at, opts.refine, count)
+        # a bound in bytes holds for rows as they come; replacement selection counts rows of the first batch's width
+        memory = opts.mem_rows if opts.mem_rows is not None else max(1, int(opts.mem_bytes / max(1, first.nbytes / first.num_rows))) if opts.rungen == "replacement" else 1 << 62
+        writer = RunWriter(by, model, opts.sizing, opts.run_cap or k, opts.filter_at, opts.refine, count, opts.mem_bytes if opts.mem_rows is None else 1 << 62)
 
         def tables():
             yield pa.Table.from_batches([first])

@@ -7,31 +7,38 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 
 from ..functions.spec import Budget
-from .waves import pure_scan
+from .waves import replayable, split_groups
 
-#: Spark's bounded queue makes its task-local queues of k rows, and one task takes them all: only up to so many rows.
-QUEUE_MOST = 1_000_000
+#: Up to so many rows Spark's bounded queue is used at once; from there on an operator of ours, which begins as a queue as well.
+QUEUE_MOST = 10_000
+#: A task finds a cutoff of its own if it sees several times k rows.
+ROWS_BY_K = 4
 
 
 @dataclass(frozen=True)
 class Choice:
-    strategy: str  # queue, sieve, waves
-    mem_rows: int
+    strategy: str  # queue, adaptive, waves
     why: str
 
 
 def row_bytes(df: DataFrame) -> float:
-    """The row width that Catalyst assumes."""
-    return float(df._jdf.queryExecution().optimizedPlan().output().size()) * 16 or 16.0
-
-
-def choose(df: DataFrame, k: int, offset: int = 0, budget: Budget = Budget(), tasks: int | None = None) -> Choice:
-    """The queue while k + offset rows fit in memory; else one sieve if every task is likely to see enough rows for a cutoff of its own, else waves,
-    whose cutoff comes from all tasks. The result is the same either way, so an estimate that is off costs time only."""
-    memory = budget.rows_for(row_bytes(df))
-    if k + offset <= min(memory, QUEUE_MOST):
-        return Choice("queue", memory, "k rows fit in memory")
-    files = len(df.inputFiles())
-    if pure_scan(df) and files >= 16:
-        return Choice("waves", memory, "a replayable scan of many files")
-    return Choice("sieve", memory, "k rows do not fit in memory")
+    """The row width that Catalyst assumes for the output's types (20 bytes for a string). Only for estimates: memory is counted on real rows at run time."""
+    return float(max(8, df._jdf.schema().defaultSize()))
+
+
+def input_bytes(df: DataFrame) -> float:
+    return float(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+
+
+def choose(df: DataFrame, k: int, offset: int = 0, budget: Budget = Budget()) -> Choice:
+    """Spark's queue for few rows. Else the adaptive operator, a queue that becomes run generation when memory is full: memory itself is never guessed. It runs in waves if tasks are likely to see too few rows for a
+    cutoff of their own and the input can be read in groups. All strategies give the same rows, so an estimate that is off costs time only."""
+    need = k + offset
+    if need <= QUEUE_MOST:
+        return Choice("queue", "few rows")
+    split = int(df.sparkSession._jsparkSession.sessionState().conf().filesMaxPartitionBytes())
+    tasks = max(1.0, input_bytes(df) / split)
+    per_task = input_bytes(df) / row_bytes(df) / tasks
+    if per_task < ROWS_BY_K * need and replayable(df) and len(split_groups(df)) > 1:
+        return Choice("waves", f"a task sees about {per_task:.0f} rows")
+    return Choice("adaptive", "tasks see enough rows, or the input can't be read in groups")

@@ -43,11 +43,11 @@ def _add(name: str, f: Callable[[SparkSession, str], DataFrame], sql: str | None
         _SQL[name] = sql
 
 
-def _line(spark: SparkSession, sf: str, parts: int = 8) -> DataFrame:
+def _line(spark: SparkSession, sf: str, parts: int | None = None) -> DataFrame:
     return load(spark, sf, "lineitem", parts)
 
 
-def _topk(name: str, by: SortSpec, k: int = K, offset: int = 0, table: str = "lineitem", cols: str = "*", parts: int = 8, source: str | None = None, **options) -> None:
+def _topk(name: str, by: SortSpec, k: int = K, offset: int = 0, table: str = "lineitem", cols: str = "*", parts: int | None = None, source: str | None = None, **options) -> None:
     options = {"strategy": "sieve", "opts": OPTS} | options
     _add(name, lambda s, d: topk(load(s, d, table, parts), by, k, offset, **options).selectExpr(*cols.split(", ")), f"SELECT {cols} FROM {source or table} ORDER BY {_sql_order(by)} LIMIT {k} OFFSET {offset}")
 
@@ -61,6 +61,9 @@ _topk("topk_timestamp_key", _order("l_shipdate desc"))
 _topk("topk_k_exceeds_n", SortSpec.of("s_acctbal", "s_suppkey"), table="supplier", k=100_000)
 _topk("topk_queue_branch", MAIN, strategy="queue")
 _topk("topk_auto", MAIN, strategy="auto", opts=Options())
+_topk("topk_adaptive_queue", MAIN, strategy="adaptive", opts=Options(mem_rows=2 * K))
+_topk("topk_adaptive_switch", MAIN, strategy="adaptive", opts=OPTS)
+_topk("topk_auto_large", MAIN, k=20_000, strategy="auto", opts=Options(mem_rows=3_000, rungen="adaptive"))
 _topk("topk_replacement_selection", MAIN, opts=OPTS.but(rungen="replacement"))
 _topk("topk_median_only", MAIN, opts=OPTS.but(sizing=MedianOnly()))
 _topk("topk_no_buckets", MAIN, opts=OPTS.but(sizing=NoBuckets()))
@@ -74,6 +77,9 @@ _topk("topk_no_refinement", MAIN, opts=OPTS.but(refine=False))
 _topk("topk_bytes_budget", MAIN, opts=Options(mem_bytes=20_000))
 _topk("topk_private", MAIN, strategy="private", parts=16)
 _topk("topk_waves", MAIN, strategy="waves")
+_FILTERED = "l_quantity < 30 AND l_returnflag <> 'R'"
+_add("topk_waves_filtered", lambda s, d: topk(load(s, d, "lineitem").where(_FILTERED), MAIN, K, strategy="waves", opts=OPTS), f"SELECT * FROM lineitem WHERE {_FILTERED} ORDER BY {', '.join(LINE)} LIMIT {K}")
+_add("topk_waves_of_join", lambda s, d: topk(load(s, d, "orders").join(load(s, d, "customer"), F.col("o_custkey") == F.col("c_custkey")).select("o_orderkey", "o_totalprice", "c_name"), SortSpec.of("o_totalprice desc", "o_orderkey"), 300, strategy="waves", opts=OPTS), "SELECT o_orderkey, o_totalprice, c_name FROM orders JOIN customer ON o_custkey = c_custkey ORDER BY o_totalprice DESC, o_orderkey LIMIT 300")
 _topk("topk_pushback", MAIN, strategy="pushback")
 _topk("topk_keyscan", _order("l_extendedprice"), strategy="keyscan")
 _topk("topk_offset", SortSpec.of("o_totalprice desc", "o_orderkey"), table="orders", k=500, offset=700)
@@ -89,9 +95,9 @@ def _nulled(df: DataFrame) -> DataFrame:
 
 for _place in ("first", "last"):
     _by = SortSpec.of(f"v nulls {_place}", "event_id")
-    _add(f"topk_nulls_{_place}", lambda s, d, by=_by: topk(_nulled(load(s, d, "events", 8)).select("event_id", "user_id", "v"), by, K, strategy="sieve", opts=OPTS), f"SELECT event_id, user_id, v FROM (SELECT *, CASE WHEN event_id % 7 = 0 THEN NULL ELSE value END AS v FROM events) ORDER BY {_sql_order(_by)} LIMIT {K}")
+    _add(f"topk_nulls_{_place}", lambda s, d, by=_by: topk(_nulled(load(s, d, "events")).select("event_id", "user_id", "v"), by, K, strategy="sieve", opts=OPTS), f"SELECT event_id, user_id, v FROM (SELECT *, CASE WHEN event_id % 7 = 0 THEN NULL ELSE value END AS v FROM events) ORDER BY {_sql_order(_by)} LIMIT {K}")
 
-_add("topk_json_key", lambda s, d: topk(load(s, d, "events", 8).withColumn("j", F.get_json_object("props", "$.k").cast("long")).select("event_id", "j"), SortSpec.of("j desc nulls last", "event_id"), K, strategy="sieve", opts=OPTS), f"SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS j FROM events ORDER BY j DESC NULLS LAST, event_id LIMIT {K}")
+_add("topk_json_key", lambda s, d: topk(load(s, d, "events").withColumn("j", F.get_json_object("props", "$.k").cast("long")).select("event_id", "j"), SortSpec.of("j desc nulls last", "event_id"), K, strategy="sieve", opts=OPTS), f"SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS j FROM events ORDER BY j DESC NULLS LAST, event_id LIMIT {K}")
 _RANK = "((l_orderkey * 7919 + l_partkey * 104729 + l_suppkey * 31 + l_linenumber) % 60000 + 1)"
 _ALL = ", ".join(LINE)
 for _z in workloads.SHAPES:
@@ -99,12 +105,15 @@ for _z in workloads.SHAPES:
     _add(f"topk_powerlaw_{round(_z * 100):03d}", lambda s, d, z=_z, by=_tie: topk(power_law(_line(s, d), z, 60_000), by, K, strategy="sieve", opts=OPTS).drop("key"), f"SELECT {_ALL}, {_RANK}::BIGINT AS r FROM lineitem ORDER BY r DESC, {_ALL} LIMIT {K}")
 _V = "((l_orderkey * 15485863 + l_suppkey * 32452843 + l_linenumber) % 60000 + 1) / 60001.0::DOUBLE"
 _add("topk_lognormal", lambda s, d: topk(log_normal(_line(s, d), 60_000), SortSpec.of("key", *LINE), K, strategy="sieve", opts=OPTS).drop("key"), f"SELECT {_ALL} FROM lineitem ORDER BY round(exp(2 * (sqrt(-2 * ln({_RANK} / 60001.0::DOUBLE)) * cos(2 * 3.141592653589793::DOUBLE * {_V}))), 6), {_ALL} LIMIT {K}")
+_add("topk_ties_any", lambda s, d: topk(_line(s, d), MAIN, K, strategy="sieve", opts=OPTS, ties="any"), f"SELECT * FROM lineitem ORDER BY {', '.join(LINE)} LIMIT {K}")
+_topk("topk_keyscan_text", _order("p_name", table=["p_partkey"]), table="part", k=150, strategy="keyscan")
+_topk("topk_spill_steps", MAIN, opts=OPTS.but(rungen="replacement", steps=2))
 _add("topk_with_ties", lambda s, d: topk(_line(s, d), SortSpec.of("l_quantity"), K, strategy="sieve", opts=OPTS, ties="with"), f"SELECT {_ALL} FROM (SELECT *, rank() OVER (ORDER BY l_quantity) AS rk FROM lineitem) WHERE rk <= {K}")
 
 
 def _score(s: SparkSession, d: str) -> DataFrame:
     dot = F.aggregate(F.transform("embedding", lambda x, i: F.floor(x.cast("double") * 256) * (i % 7 - 3)), F.lit(0).cast("long"), lambda a, x: a + x)
-    return topk(load(s, d, "embeddings", 8).select("vec_id", dot.alias("score")), SortSpec.of("score desc", "vec_id"), 100, strategy="sieve", opts=Options(mem_rows=20))
+    return topk(load(s, d, "embeddings").select("vec_id", dot.alias("score")), SortSpec.of("score desc", "vec_id"), 100, strategy="sieve", opts=Options(mem_rows=20))
 
 
 _add("topk_score", _score, "SELECT vec_id, list_sum(list_transform(embedding, lambda x, i: floor(x::DOUBLE * 256) * ((i - 1) % 7 - 3)))::BIGINT AS score FROM embeddings ORDER BY score DESC, vec_id LIMIT 100")
@@ -116,7 +125,7 @@ _add("topk_segmented_first_only", lambda s, d: topk_segmented(load(s, d, "lineit
 _GROUP = SortSpec.of("c_acctbal desc", "c_custkey")
 _SQL_GROUP = "SELECT * EXCLUDE (rn) FROM (SELECT *, row_number() OVER (PARTITION BY {g} ORDER BY {o}) AS rn FROM {t}) WHERE rn <= {k}"
 _add("topk_grouped_small", lambda s, d: topk_grouped(load(s, d, "customer"), _GROUP, 10, ["c_nationkey"]), _SQL_GROUP.format(g="c_nationkey", o="c_acctbal DESC, c_custkey", t="customer", k=10))
-_add("topk_grouped_sieve", lambda s, d: topk_grouped(load(s, d, "events", 8), SortSpec.of("value desc", "event_id"), 300, ["event_type"], "sieve"), _SQL_GROUP.format(g="event_type", o="value DESC, event_id", t="events", k=300))
+_add("topk_grouped_sieve", lambda s, d: topk_grouped(load(s, d, "events"), SortSpec.of("value desc", "event_id"), 300, ["event_type"], "sieve"), _SQL_GROUP.format(g="event_type", o="value DESC, event_id", t="events", k=300))
 _add("topk_grouped_sparse_groups", lambda s, d: topk_grouped(load(s, d, "part"), SortSpec.of("p_retailprice", "p_partkey"), 40, ["p_brand"], "sieve", PerGroup(20, 10)), _SQL_GROUP.format(g="p_brand", o="p_retailprice, p_partkey", t="part", k=40))
 
 
@@ -149,6 +158,7 @@ _add("base_queue", lambda s, d: baselines.bounded_queue(_line(s, d), MAIN, K), _
 _add("base_full_sort", lambda s, d: baselines.full_sort(_line(s, d), MAIN, K), _MAIN_SQL)
 _add("base_full_sort_task", lambda s, d: baselines.finish_task(baselines.full_sort_task(_line(s, d), MAIN, K, M), MAIN, K), _MAIN_SQL)
 _add("base_optimised_sort", lambda s, d: baselines.finish_task(baselines.optimised_sort_task(_line(s, d), MAIN, K, M), MAIN, K), _MAIN_SQL)
+_add("base_optimised_sort_one_merge", lambda s, d: baselines.finish_task(baselines.optimised_sort_task(_line(s, d), MAIN, K, M, merges=1), MAIN, K), _MAIN_SQL)
 _add("base_range_partition", lambda s, d: baselines.range_partition(_line(s, d), MAIN, K), _MAIN_SQL)
 _add("base_unfiltered", lambda s, d: baselines.finish_task(baselines.unfiltered(_line(s, d), MAIN, K, M), MAIN, K), _MAIN_SQL)
 
@@ -190,7 +200,7 @@ def _verdict(s: SparkSession, ok: bool) -> DataFrame:
 
 def _approx(check):
     def run(s: SparkSession, d: str) -> DataFrame:
-        e, by = load(s, d, "events", 8), SortSpec.of("value desc", "event_id")
+        e, by = load(s, d, "events"), SortSpec.of("value desc", "event_id")
         return _verdict(s, check(e, by))
 
     return run
@@ -209,6 +219,7 @@ def _combined(e: DataFrame, by: SortSpec) -> bool:
 _add("approx_count", _approx(lambda e, by: 900 <= approx.topk_approx(e, by, 1000, count_tol=0.1)[0].count() <= 1100), "SELECT true AS ok")
 _add("approx_selection", _approx(lambda e, by: (got := approx.topk_approx(e, by, 1000, rank_tol=0.2)[0]).count() == 1000 and _near(e, by, got, 1200)), "SELECT true AS ok")
 _add("approx_groups", _approx(lambda e, by: (got := approx.topk_approx(e, by, 20, groups=["event_type"], group_fraction=0.5)[0]).select("event_type").distinct().count() >= 0.5 * e.select("event_type").distinct().count() and got.count() > 0), "SELECT true AS ok")
+_add("approx_bucket_sizes", _approx(lambda e, by: 800 <= (got := approx.topk_approx(e, by, 1000, bucket_error=0.1, opts=Options(mem_rows=200))[0]).count() <= 1000 and _near(e, by, got, 1000)), "SELECT true AS ok")
 _add("approx_combined", _approx(_combined), "SELECT true AS ok")
 
 # arithmetic of ideal runs; fixed values: the published runs
@@ -245,7 +256,7 @@ _EXPENSIVE = SortSpec.of("o_totalprice desc", "o_orderkey")
 
 
 def _expensive(s, d):
-    return topk(load(s, d, "orders", 8), _EXPENSIVE, 500, strategy="sieve", opts=Options(mem_rows=120)).select(F.col("o_orderkey").alias("l_orderkey"))
+    return topk(load(s, d, "orders"), _EXPENSIVE, 500, strategy="sieve", opts=Options(mem_rows=120)).select(F.col("o_orderkey").alias("l_orderkey"))
 
 
 _add("ops_semi", lambda s, d: relops.within(load(s, d, "lineitem"), _expensive(s, d), ["l_orderkey"]), f"SELECT * FROM lineitem WHERE l_orderkey IN ({_TOP})")
@@ -284,13 +295,34 @@ _add("ops_json", lambda s, d: load(s, d, "events").groupBy(F.from_json("props",
 # measures and workloads: tables of counts that have no SQL
 
 
-def _survivor_report(s: SparkSession, d: str) -> DataFrame:
-    return workloads.vary_buckets(s, d).select("method", "buckets", "runs", "rows_spilled", "cutoff_rank_ratio", "filtered")
-
-
-for _n, _f in (("workload_vary_k", workloads.vary_k), ("workload_vary_input", workloads.vary_input), ("workload_vary_buckets", _survivor_report), ("workload_adversarial", workloads.adversarial), ("workload_cost", workloads.cost), ("workload_parallel", workloads.parallel_modes)):
-    _add(_n, _f)
-_add("workload_example", lambda s, d: workloads.worked_example(s, 200_000, 1_000, 200, (0, 1, 10, 50)))
+#: Rows written in the published tables, beside the run counts of _RUNS.
+_ROWS = {
+    "buckets": (1_000_000, 62_781, 39_150, 34_077, 31_568, 30_156, 29_780, 29_258),
+    "output": (14_858, 34_077, 62_072, 109_016, 218_539, 200_161, 198_436),
+    "input": (5_900, 6_699, 8_332, 11_840, 16_690, 20_627, 24_638, 30_008, 34_077),
+    "input_median": (6_000, 7_000, 9_500, 14_500, 24_000, 32_250, 41_125, 53_437, 62_781),
+}
+for _name, _spilled in _ROWS.items():
+    _grid, _runs = _RUNS[_name]
+    _want = [(*g, r, s) for g, r, s in zip(_grid, _runs, _spilled, strict=False)]
+    _values = ", ".join(f"({n}, {k}, {b})" for n, k, _, b, _, _ in _want)
+    _add(f"workload_table_{_name}", lambda s, d, w=_want: workloads.published_example(s, w), f"SELECT n::BIGINT AS n, k::BIGINT AS k, buckets::INTEGER AS buckets, true AS near_runs, true AS near_rows FROM (VALUES {_values}) t(n, k, buckets)")
+
+
+def _statements(name: str, f: Callable[[SparkSession, str], DataFrame], said: list[str]) -> None:
+    _add(name, f, "SELECT statement, true AS holds FROM (VALUES " + ", ".join(f"('{x}')" for x in said) + ") t(statement)")
+
+
+_K_SAID = ["in memory nothing spills but the answer", "beyond memory the switch is made at run time", "a full sort writes every row", "no cliff: 10 % more than memory writes under a fourth of the input", "at the published ratio the full sort writes over 10 times as much", "and the sort with one early merge over 4 times", "the gain falls as k grows"]
+_statements("workload_vary_k", workloads.verify_output_size, _K_SAID)
+_statements("workload_vary_k_powerlaw", lambda s, d: workloads.verify_output_size(s, d, 1.25), _K_SAID)
+_KINDS_OF_KEYS = ("uniform", *map(str, workloads.SHAPES), "lognormal")
+_statements("workload_vary_input", workloads.verify_input_size, [x for d in _KINDS_OF_KEYS for x in (f"{d}: the gain rises with the input", f"{d}: little is gained where the input is hardly larger than k")] + ["more buckets gain more at every size", "one bucket gains over 5 times", "the gain over all distributions differs by under a tenth", "the gain is over 10 times"])
+_statements("workload_vary_buckets", workloads.verify_buckets, ["without buckets every row is written", "each step to more buckets writes fewer rows", "from 50 to 100 buckets under 3 % are gained"])
+_statements("workload_adversarial", workloads.verify_adversarial, ["nothing is dropped", "sorted input: little more than k is written"])
+_statements("workload_parallel", workloads.verify_parallel, ["tasks of their own keep more rows than one operator", "a common model keeps fewer than tasks of their own", "the cutoff alone lies between"])
+# seconds, and so without SQL
+_add("workload_cost", workloads.cost)
 
 
 def _stream_final(s: SparkSession, d: str) -> DataFrame:

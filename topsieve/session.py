@@ -5,6 +5,7 @@ from __future__ import annotations
 import tempfile
 import uuid
 import zipfile
+from contextlib import contextmanager
 from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
@@ -31,10 +32,12 @@ def local_session(cores: str = "*", partitions: int = 8) -> SparkSession:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that all executors share (spark.checkpoint.dir). Only where none is set, as in tests, a local one is made."""
+    """The folder that all executors share (spark.checkpoint.dir). Only where none is set and all tasks run on this machine (local[...]), as in tests, a local one is made; a cluster must name one."""
     sc = spark.sparkContext
     found = spark.conf.get("spark.checkpoint.dir", None) or sc.getCheckpointDir()
     if not found:
+        if not sc.master.startswith("local[") and sc.master != "local":
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         sc.setCheckpointDir(tempfile.mkdtemp(prefix="topsieve-"))
         found = sc.getCheckpointDir()
     return found.rstrip("/")
@@ -48,21 +51,44 @@ def fresh(columns: list[str], name: str) -> str:
     return out
 
 
+_OPEN: list[list[str]] = []  # paths made inside each staging(), innermost last
+
+
 def staging_path(spark: SparkSession, name: str) -> str:
-    return f"{shared_folder(spark)}/topsieve-{name}-{uuid.uuid4().hex}"
+    path = f"{shared_folder(spark)}/topsieve-{name}-{uuid.uuid4().hex}"
+    for made in _OPEN:
+        made.append(path)
+    return path
+
+
+def delete(spark: SparkSession, path: str) -> None:
+    target = spark._jvm.org.apache.hadoop.fs.Path(path)
+    target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
+
+
+@contextmanager
+def staging(spark: SparkSession):
+    """Deletes, at its end, all tables that were staged inside: results must have been written or collected by then."""
+    made: list[str] = []
+    _OPEN.append(made)
+    try:
+        yield
+    finally:
+        _OPEN.remove(made)
+        for path in made:
+            delete(spark, path)
 
 
 def materialise(df: DataFrame, name: str) -> DataFrame:
-    """Writes df as a Parquet table into the shared folder and reads it back: cuts the lineage, survives lost executors."""
+    """Writes df as a Parquet table into the shared folder and reads it back: cuts the lineage, survives lost executors. The table stays until a staging() around it ends or drop_tables()."""
     path = staging_path(df.sparkSession, name)
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
-def drop_tables(spark: SparkSession, name: str) -> None:
-    """Deletes the tables that materialise() wrote under this name, once their readers are done."""
-    jvm, conf = spark._jvm, spark._jsc.hadoopConfiguration()
-    root = jvm.org.apache.hadoop.fs.Path(shared_folder(spark))
-    fs = root.getFileSystem(conf)
-    for status in fs.globStatus(jvm.org.apache.hadoop.fs.Path(root, f"topsieve-{name}-*")) or []:
+def drop_tables(spark: SparkSession, name: str = "*") -> None:
+    """Deletes the tables that materialise() wrote under this name (all by default), once their readers are done."""
+    root = spark._jvm.org.apache.hadoop.fs.Path(shared_folder(spark))
+    fs = root.getFileSystem(spark._jsc.hadoopConfiguration())
+    for status in fs.globStatus(spark._jvm.org.apache.hadoop.fs.Path(root, f"topsieve-{name}-*")) or []:
         fs.delete(status.getPath(), True)

@@ -16,11 +16,12 @@ from .sources.tables import load, log_normal, power_law, uniform_keys
 #: Ratios of the published experiments: rows by k, and k by memory rows.
 N_BY_K, K_BY_M = 200 / 3, 30 / 7
 SHAPES = (0.5, 1.05, 1.25, 1.5)
+LINE_KEY = ("l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_extendedprice")
 
 
 def _rows(spark: SparkSession, found: list[dict]) -> DataFrame:
     names = [c.split()[0] for c in measure.SCHEMA.split(", ")]
-    return spark.createDataFrame([tuple(r[c] for c in names) for r in found], measure.SCHEMA)
+    return spark.createDataFrame([tuple(r.get(c) for c in names) for r in found], measure.SCHEMA)
 
 
 def one_partition(df: DataFrame) -> DataFrame:
@@ -43,8 +44,10 @@ def compare(spark: SparkSession, name: str, df: DataFrame, by: SortSpec, n: int,
     return out
 
 
-def prefix(df: DataFrame, n: int) -> DataFrame:
-    return one_partition(df.limit(n))
+def part_of(df: DataFrame, share: float) -> tuple[DataFrame, int]:
+    """About a share of lineitem's rows, the same ones however the table is dealt to files, in one partition; and their number."""
+    part = one_partition(df.where(F.pmod(F.xxhash64(*LINE_KEY), F.lit(10_000)) < int(10_000 * share)) if share < 1 else df)
+    return part, part.count()
 
 
 def vary_k(spark: SparkSession, sf_dir: str, ks=None, z: float | None = None) -> DataFrame:
@@ -54,7 +57,7 @@ def vary_k(spark: SparkSession, sf_dir: str, ks=None, z: float | None = None) ->
     df, by = (df, SortSpec.of("l_orderkey")) if z is None else (power_law(df, z, n), SortSpec.of("key"))
     m = max(2, int(n / N_BY_K / K_BY_M))
     df = one_partition(df)
-    ks = ks or [max(1, int(m * f)) for f in (0.5, 0.9, 1.1, 1.4, K_BY_M, 10, 40)]
+    ks = ks or [max(1, int(m * f)) for f in (0.5, 0.9, 1.0, 1.1, 1.4, K_BY_M, 10, 40)]
     return _rows(spark, [r for k in ks for r in compare(spark, f"vary_k_{'uniform' if z is None else z}", df, by, n, k, m)])
 
 
@@ -67,9 +70,9 @@ def vary_input(spark: SparkSession, sf_dir: str, distributions=("uniform", *SHAP
     for d in distributions:
         df, by = (table, SortSpec.of("l_orderkey")) if d == "uniform" else (log_normal(table, total), SortSpec.of("key")) if d == "lognormal" else (power_law(table, d, total), SortSpec.of("key"))
         for share in sizes:
-            part = prefix(df, int(total * share))
+            part, n = part_of(df, share)
             for b in buckets:
-                out += compare(spark, f"vary_input_{d}", part, by, int(total * share), k, m, b)
+                out += compare(spark, f"vary_input_{d}", part, by, n, k, m, b)
     return _rows(spark, out)
 
 
@@ -99,12 +102,12 @@ def cost(spark: SparkSession, sf_dir: str, sizes=(0.075, 0.25, 1.0)) -> DataFram
     k = int(total / N_BY_K)
     m, by, out = max(2, int(k / K_BY_M)), SortSpec.of("l_orderkey"), []
     for share in sizes:
-        n = int(total * share)
-        part = prefix(table, n)
+        part, n = part_of(table, share)
         _, seconds = measure.timed(lambda part=part: part.orderBy(*by.order()).limit(k).write.format("noop").mode("overwrite").save())
         queue = {"workload": "cost", "method": "queue", "n": n, "k": k, "m": k, "buckets": 0, "runs": 0, "rows_spilled": 0, "cutoff_rank_ratio": None, "reduction": None, "filtered": None, "dropped_admit": 0, "dropped_spill": 0, "consolidations": 0, "seconds": seconds, "speedup": None, "memory_seconds": k * 100 * seconds / 2**30}
         own = compare(spark, "cost", part, by, n, k, m, methods=("sieve",))[0]
         own["speedup"] = queue["seconds"] / own["seconds"]
+        own["cost_ratio"] = queue["memory_seconds"] / own["memory_seconds"]
         out += [queue, own]
     return _rows(spark, out)
 
@@ -131,11 +134,120 @@ def parallel_modes(spark: SparkSession, sf_dir: str, parts=(1, 4, 16, 64)) -> Da
         out += [r | {"workload": f"parallel_{p}", "method": "private"} for r in compare(spark, "parallel", dealt, by, n, k, m, methods=("sieve",))]
         if p > 1:
             for mode in ("waves", "pushback"):
-                staged, seconds = measure.timed(lambda dealt=dealt, p=p, mode=mode: run_waves(dealt, by, k, Options(mem_rows=m), p, pushback=mode == "pushback"))
+                staged, seconds = measure.timed(lambda dealt=dealt, mode=mode: run_waves(dealt, by, k, Options(mem_rows=m), pushback=mode == "pushback"))
                 out.append(out[-1] | {"method": mode, "runs": staged.measures.get("runs", 0), "rows_spilled": staged.measures.get("rows_out", 0), "cutoff_rank_ratio": None, "filtered": 1 - staged.measures.get("rows_out", 0) / n, "seconds": seconds})
     return _rows(spark, out)
 
 
+# what the paper reports, as statements about counts: each holds or does not, whatever the machine's speed
+
+
+def counts(made: DataFrame) -> dict[str, int]:
+    """The counters of a task-level method; `spilled` are all rows written to runs, merge steps included. Nothing is stored."""
+    c = measure.counters(made)
+    return c | {"spilled": c.get("rows_out", 0) + c.get("merged_rows", 0)}
+
+
+def sieved(df: DataFrame, by: SortSpec, k: int, m: int, buckets: int = 50, rungen: str = "sort", model_bytes: int = 1 << 20) -> dict[str, int]:
+    sizing = NoBuckets() if buckets == 0 else MedianOnly() if buckets == 1 else PerRun(buckets)
+    return counts(sieve(df, by, k, Options(mem_rows=m, sizing=sizing, rungen=rungen, model_bytes=model_bytes)))
+
+
+def published_example(spark: SparkSession, rows: list[tuple[int, int, int, int, int, int]]) -> DataFrame:
+    """(n, k, m, buckets, runs, rows) of the published tables against real rows with uniform keys in mixed order: are runs within 2 or 4 %, and rows within 4 %?"""
+    out = []
+    for n, k, m, buckets, runs, spilled in rows:
+        c = sieved(uniform_keys(spark, n), SortSpec.of("key"), k, m, buckets, model_bytes=1 << 30)  # the published arithmetic joins no buckets
+        out.append((n, k, buckets, abs(c["runs"] - runs) <= max(2, 0.04 * runs), abs(c["spilled"] - spilled) <= 0.04 * spilled))
+    return spark.createDataFrame(out, "n long, k long, buckets int, near_runs boolean, near_rows boolean")
+
+
+def _verdicts(spark: SparkSession, found: list[tuple[str, bool]]) -> DataFrame:
+    return spark.createDataFrame([(name, bool(ok)) for name, ok in found], "statement string, holds boolean")
+
+
+def _setting(spark: SparkSession, sf_dir: str):
+    df = load(spark, sf_dir, "lineitem")
+    n = df.count()
+    k = int(n / N_BY_K)
+    return df, n, k, max(2, int(k / K_BY_M))
+
+
+def verify_output_size(spark: SparkSession, sf_dir: str, z: float | None = None) -> DataFrame:
+    """k varied through the memory's size: with k in memory the operator and the queue alike write nothing but the answer; beyond it a full sort writes all rows at once (the cliff), the operator's
+    rows grow gradually; the gain falls as k nears the input."""
+    df, n, _, m = _setting(spark, sf_dir)
+    df, by = (df, SortSpec.of("l_orderkey")) if z is None else (power_law(df, z, n), SortSpec.of("key"))
+    df = one_partition(df)
+    ks = {f: max(1, int(m * f)) for f in (0.5, 1.0, 1.1, 1.4, K_BY_M, 40)}
+    own = {f: counts(sieve(df, by, k, Options(mem_rows=m, rungen="adaptive"))) for f, k in ks.items()}
+    full = counts(baselines.full_sort_task(df, by, ks[K_BY_M], m))["spilled"]
+    optimised = counts(baselines.optimised_sort_task(df, by, ks[K_BY_M], m, merges=1))["spilled"]
+    gain = [full / max(1, own[f]["spilled"]) for f in (1.4, K_BY_M, 40)]
+    return _verdicts(spark, [
+        ("in memory nothing spills but the answer", all(own[f]["switches"] == 0 and own[f]["spilled"] == ks[f] for f in (0.5, 1.0))),
+        ("beyond memory the switch is made at run time", all(own[f]["switches"] == 1 for f in (1.1, 1.4, K_BY_M, 40))),
+        ("a full sort writes every row", full == n),
+        ("no cliff: 10 % more than memory writes under a fourth of the input", own[1.1]["spilled"] < n / 4),
+        ("at the published ratio the full sort writes over 10 times as much", full / own[K_BY_M]["spilled"] > 10),
+        ("and the sort with one early merge over 4 times", optimised / own[K_BY_M]["spilled"] > 4),
+        ("the gain falls as k grows", gain[0] > gain[1] > gain[2] > 1),
+    ])
+
+
+def verify_input_size(spark: SparkSession, sf_dir: str, distributions=("uniform", *SHAPES, "lognormal")) -> DataFrame:
+    """Inputs of 1.7 to 67 times k, six distributions: the gain rises with the input and hardly depends on the distribution; 1 and 5 buckets gain less than 50."""
+    table, n, k, m = _setting(spark, sf_dir)
+    out, at_full = [], []
+    for d in distributions:
+        df, by = (table, SortSpec.of("l_orderkey")) if d == "uniform" else (log_normal(table, n), SortSpec.of("key")) if d == "lognormal" else (power_law(table, d, n), SortSpec.of("key"))
+        gain = []
+        for share in (0.025, 0.075, 0.25, 1.0):
+            part, size = part_of(df, share)
+            gain.append([size / sieved(part, by, k, m, b)["spilled"] for b in ((1, 5, 50) if d == "uniform" else (50,))])
+        out.append((f"{d}: the gain rises with the input", all(a[i] < b[i] for a, b in zip(gain, gain[1:], strict=False) for i in range(len(gain[0])))))
+        out.append((f"{d}: little is gained where the input is hardly larger than k", gain[0][-1] < 2))
+        if d == "uniform":
+            out.append(("more buckets gain more at every size", all(g[0] <= g[1] <= g[2] for g in gain)))
+            out.append(("one bucket gains over 5 times", gain[-1][0] > 5))
+        at_full.append(gain[-1][-1])
+    out.append(("the gain over all distributions differs by under a tenth", max(at_full) < 1.1 * min(at_full)))
+    out.append(("the gain is over 10 times", min(at_full) > 10))
+    return _verdicts(spark, out)
+
+
+def verify_buckets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    df, n, k, m = _setting(spark, sf_dir)
+    df, by = one_partition(df), SortSpec.of("l_orderkey")
+    rows = {b: sieved(df, by, k, m, b)["spilled"] for b in (0, 1, 5, 10, 20, 50, 100)}
+    return _verdicts(spark, [
+        ("without buckets every row is written", rows[0] == n),
+        ("each step to more buckets writes fewer rows", all(rows[a] > rows[b] for a, b in ((0, 1), (1, 5), (5, 10), (10, 20), (20, 50)))),
+        ("from 50 to 100 buckets under 3 % are gained", rows[50] * 0.97 < rows[100] <= rows[50] * 1.01),
+    ])
+
+
+def verify_adversarial(spark: SparkSession, sf_dir: str) -> DataFrame:
+    df = one_partition(load(spark, sf_dir, "orders").coalesce(1).sortWithinPartitions(F.desc("o_orderkey")))
+    n = df.count()
+    k = int(n / N_BY_K)
+    m = max(2, int(k / K_BY_M))
+    c = sieved(df, SortSpec.of("o_orderkey"), k, m)
+    best = sieved(one_partition(df.sortWithinPartitions("o_orderkey")), SortSpec.of("o_orderkey"), k, m)
+    return _verdicts(spark, [("nothing is dropped", c["spilled"] == n and c["dropped_admit"] == c["dropped_spill"] == 0), ("sorted input: little more than k is written", best["spilled"] <= k + m)])
+
+
+def verify_parallel(spark: SparkSession, sf_dir: str, parts: int = 16) -> DataFrame:
+    """One operator, tasks with models of their own, waves with a common model, and waves with the cutoff alone."""
+    from .plans.waves import run_waves
+
+    df, n, k, m = _setting(spark, sf_dir)
+    by, dealt = SortSpec.of("l_orderkey"), materialise(df.repartition(parts), "workload")
+    one, private = sieved(one_partition(df), by, k, m)["spilled"], sieved(dealt, by, k, m)["spilled"]
+    waves, pushback = (run_waves(dealt, by, k, Options(mem_rows=m), pushback=p).measures["rows_out"] for p in (False, True))
+    return _verdicts(spark, [("tasks of their own keep more rows than one operator", private > one), ("a common model keeps fewer than tasks of their own", waves < private), ("the cutoff alone lies between", waves <= pushback <= private)])
+
+
 def grid(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Everything that the paper varies, in one table."""
     out = vary_k(spark, sf_dir)
