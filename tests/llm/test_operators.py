@@ -43,6 +43,9 @@ def test_longest_common_prefix(spark):
     out = chat_format.preference_turns(df, F.floor(conv / 2), F.pmod(conv, F.lit(2)) == 0)
     got = Counter((r["pair_id"], r["part"], r["turn"], r["loss_mask"]) for r in out.collect())
     assert got == Counter({(0, "prompt", 0, 0): 1, (0, "prompt", 1, 0): 1, (0, "prompt", 2, 0): 1, (0, "chosen", 3, 1): 1, (0, "rejected", 3, 1): 1, (0, "rejected", 4, 0): 1, (1, "single", 0, 0): 1, (2, "prompt", 0, 0): 1, (3, "chosen", 0, 0): 2, (3, "rejected", 0, 0): 2, (None, "single", 0, 0): 1, (4, "single", None, 0): 1})
+    nulls = spark.createDataFrame([(0, 0, None, "a"), (1, 0, "a", None), (2, 0, None, None), (3, 0, None, None)], "conv_id long, turn long, role string, text string")
+    parts = {(r["conv_id"], r["part"]) for r in chat_format.preference_turns(nulls.withColumn("pair_id", F.lit("x")), F.floor(conv / 2), F.pmod(conv, F.lit(2)) == 0).collect()}
+    assert parts == {(0, "chosen"), (1, "rejected"), (2, "prompt")}
     pair = {r["pair_id"]: r for r in chat_format.assemble(out).collect()}[0]
     assert pair["prompt"] == "<|user|>\nhi<|end|>\n<|assistant|>\nyes<|end|>\n<|user|>\nmore<|end|>\n"
     (a, b), = [(s["start"], s["end"]) for s in pair["chosen_spans"]]
@@ -217,9 +220,9 @@ def test_store(spark, tmp_path, docs):
         store.append(docs.where(f"doc_id % 7 = {i}"))
     before = store.manifest()[0]
     assert before == 7 and store.read(3).count() < store.read().count() == docs.count()
-    store.compact(keep_old=True)
+    store.compact()
     version, _, runs = store.manifest()
-    assert version > 7 and len(runs) < 7 and sum(r.rows for r in runs) == docs.count()
+    assert version > 7 and len(runs) < 7 and all(r.generation <= 2 for r in runs) and sum(r.rows for r in runs) == docs.count()
     assert store.read(7).exceptAll(store.read()).count() == 0
     with pytest.raises(compaction.Conflict):
         store.commit(3, "{}", [])
@@ -227,8 +230,40 @@ def test_store(spark, tmp_path, docs):
     assert store.read().exceptAll(docs).count() == 0 and store.layout().count() == len(runs)
 
 
+def test_a_large_arrival_of_small_files_is_compacted(spark, tmp_path):
+    rows = spark.range(0, 6000, numPartitions=48).select("id", F.sha2(F.col("id").cast("string"), 512).alias("x"))
+    store = compaction.ShardStore(spark, f"file://{tmp_path}/big", target_bytes=100_000, fan_in=4)
+    store.append(rows)
+    first = store.manifest()[2]
+    assert len(first) == 48 and sum(r.size for r in first) > 4 * store.target and max(r.size for r in first) < store.target / 2
+    store.compact()
+    last = store.manifest()[2]
+    assert len(last) <= 14 and sum(r.rows for r in last) == 6000 and store.read().exceptAll(rows).count() == 0
+    assert max(r.size for r in last) <= 1.2 * store.target
+    assert store.read(1).count() == 6000  # nothing is deleted before sweep()
+
+
+def test_two_writers_cannot_both_commit(spark, tmp_path):
+    from concurrent.futures import ThreadPoolExecutor
+
+    stores = [compaction.ShardStore(spark, f"file://{tmp_path}/race") for _ in range(8)]
+    spark.range(1).write.parquet(f"{tmp_path}/race/data/none")
+
+    def go(i):
+        try:
+            return stores[i].commit(0, spark.range(1).schema.json(), [compaction.Shard(f"w{i}", 1, 1, 0)])
+        except compaction.Conflict:
+            return None
+
+    with ThreadPoolExecutor(8) as pool:
+        done = list(pool.map(go, range(8)))
+    assert done.count(1) == 1 and done.count(None) == 7
+    assert stores[0].manifest()[2][0].path == f"w{done.index(1)}"
+
+
 def test_store_keeps_odd_rows(spark, tmp_path, edge):
     rows = edge.withColumn("source", F.when(F.col("doc_id") > 4, F.col("source")))
+    rows = rows.withColumn("__batch", F.lit("own"))
     store = compaction.shard_documents(rows, f"file://{tmp_path}/e", fan_in=2)
     assert store.read().columns == rows.columns and store.read().exceptAll(rows).count() == 0 and store.read().count() == rows.count()
 

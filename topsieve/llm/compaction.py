@@ -6,17 +6,25 @@ import json
 import math
 import uuid
 from dataclasses import asdict, dataclass
+from functools import reduce
+from urllib.parse import unquote
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..operators.baselines import conf
+from .common import fresh
+
+#: Groups that one merge job writes.
+JOB = 64
+
 
 @dataclass(frozen=True)
-class Run:
-    """A folder of immutable Parquet files that were written by one job."""
+class Shard:
+    """One immutable Parquet file."""
 
     path: str
-    size: int  # bytes of its files
+    size: int  # bytes
     rows: int
     generation: int  # merges behind it
 
@@ -26,8 +34,9 @@ class Conflict(RuntimeError):
 
 
 class ShardStore:
-    """Shards below `root`. Writers add files that no reader sees until the next manifest (runs and schema, a small file) is renamed into place; a version
-    that exists is never replaced, so of two writers one gets Conflict. Readers keep the version they opened. A run that fails leaves only files that no manifest names (sweep() deletes them)."""
+    """Shards below `root`. Writers add files that no reader sees until the next manifest (shards and schema) is put into place: it is written under a name of its own, whole, and then given the
+    version's name in one step that fails if the version exists, so of two writers one gets Conflict and no reader sees half a manifest. Readers keep the version they opened. A write that fails
+    leaves only files that no manifest names; sweep() deletes those, and only when it is called."""
 
     def __init__(self, spark: SparkSession, root: str, target_bytes: int = 256 << 20, fan_in: int = 4, ratio: float = 2.0):
         self.spark, self.root, self.target, self.fan_in, self.ratio = spark, root.rstrip("/"), target_bytes, fan_in, ratio
@@ -45,8 +54,8 @@ class ShardStore:
         found = self._fs.globStatus(self._path("_manifests", "v*.json")) or []
         return sorted(int(s.getPath().getName()[1:-5]) for s in found)
 
-    def manifest(self, version: int | None = None) -> tuple[int, str | None, list[Run]]:
-        """(version, schema as JSON, runs); version 0 is the empty store."""
+    def manifest(self, version: int | None = None) -> tuple[int, str | None, list[Shard]]:
+        """(version, schema as JSON, shards); version 0 is the empty store."""
         known = self.versions()
         version = (known[-1] if known else 0) if version is None else version
         if version == 0:
@@ -57,90 +66,136 @@ class ShardStore:
         finally:
             stream.close()
         got = json.loads(text)
-        return version, got["schema"], [Run(**r) for r in got["runs"]]
+        return version, got["schema"], [Shard(*r) for r in got["shards"]]
 
-    def commit(self, base: int, schema: str, runs: list[Run]) -> int:
+    def commit(self, base: int, schema: str, shards: list[Shard]) -> int:
         """Makes version base + 1, or raises Conflict if there is one."""
         fs, name = self._fs, f"v{base + 1:010d}.json"
         own, final = self._path("_manifests", f".{name}.{uuid.uuid4().hex}"), self._path("_manifests", name)
         stream = fs.create(own, False)
         try:
-            stream.write(bytearray(json.dumps({"schema": schema, "runs": [asdict(r) for r in runs]}), "utf-8"))
+            stream.write(bytearray(json.dumps({"schema": schema, "shards": [list(asdict(r).values()) for r in shards]}), "utf-8"))
         finally:
             stream.close()
-        if fs.exists(final) or not fs.rename(own, final):
+        try:
+            self._claim(own, final)
+        except Exception as e:
+            if "AlreadyExists" in str(e):
+                raise Conflict(name) from None
+            raise
+        finally:
             fs.delete(own, False)
-            raise Conflict(name)
         return base + 1
 
-    # runs
-
-    def _run(self, path: str, generation: int) -> Run:
-        folder = self._path(path)
-        size = sum(s.getLen() for s in self._fs.listStatus(folder) if s.getPath().getName().endswith(".parquet"))
-        return Run(path, size, self.spark.read.parquet(f"{self.root}/{path}").count(), generation)
+    def _claim(self, own, final) -> None:
+        """Gives a file a second name, or fails if that name is taken, in one step: a hard link on a local file system (whose rename would replace), elsewhere a rename without overwriting, which the
+        file system itself must make atomic, as HDFS does."""
+        jvm, uri = self.spark._jvm, self._fs.getUri()
+        if uri.getScheme() == "file":
+            local = [jvm.java.io.File(p.toUri().getPath()).toPath() for p in (final, own)]
+            jvm.java.nio.file.Files.createLink(*local)
+        else:
+            options = self.spark.sparkContext._gateway.new_array(getattr(jvm.org.apache.hadoop.fs, "Options$Rename"), 0)
+            jvm.org.apache.hadoop.fs.FileContext.getFileContext(own.toUri(), self.spark._jsc.hadoopConfiguration()).rename(own, final, options)
+
+    # shards
+
+    def _files(self, folder: str) -> dict[str, int]:
+        """path below the root -> bytes, of the Parquet files below a folder."""
+        found, todo, out = self._fs, [self._path(folder)], {}
+        top = self._fs.makeQualified(self._path()).toUri().getPath().rstrip("/") + "/"
+        while todo:
+            for s in found.listStatus(todo.pop()):
+                if s.isDirectory():
+                    todo.append(s.getPath())
+                elif s.getPath().getName().endswith(".parquet"):
+                    out[s.getPath().toUri().getPath().removeprefix(top)] = s.getLen()
+        return out
+
+    def _shards(self, folder: str, generation: int) -> list[Shard]:
+        """The files that a job has written, with their rows: one count a file, which reads no column."""
+        size = self._files(folder)
+        if not size:
+            return []
+        name = F.regexp_extract(F.col("_metadata.file_path"), f"({folder}/.*)$", 1)
+        rows = {r[0]: r[1] for r in self.spark.read.option("recursiveFileLookup", "true").parquet(f"{self.root}/{folder}").groupBy(name).count().collect()}
+        return [Shard(path, n, next((c for p, c in rows.items() if unquote(p) == path or p == path), 0), generation) for path, n in sorted(size.items())]
 
     def append(self, df: DataFrame) -> int:
-        """Writes an arrival as a run of its own; tasks write what they hold, nothing is shuffled."""
+        """Writes an arrival: every task writes what it holds as a shard, nothing is shuffled."""
         path = f"data/{uuid.uuid4().hex}"
         df.write.parquet(f"{self.root}/{path}")
-        version, _, runs = self.manifest()
-        return self.commit(version, df.schema.json(), [*runs, self._run(path, 0)])
+        version, _, shards = self.manifest()
+        return self.commit(version, df.schema.json(), [*shards, *self._shards(path, 0)])
 
     def append_batches(self, df: DataFrame, batch: Column) -> int:
-        """Writes many arrivals in one job, a run for each value of `batch` (a string that is a folder name; not null), and commits them one by one in that order."""
-        top = f"data/{uuid.uuid4().hex}"
-        df.withColumn("__batch", batch).write.partitionBy("__batch").parquet(f"{self.root}/{top}")
-        version, _, runs = self.manifest()
-        for folder in sorted(s.getPath().getName() for s in self._fs.listStatus(self._path(top)) if s.isDirectory()):
-            runs = [*runs, self._run(f"{top}/{folder}", 0)]
-            version = self.commit(version, df.schema.json(), runs)
+        """Writes many arrivals in one job, a folder of shards for each value of `batch` (a string that is a folder name; not null), and commits them one by one in that order."""
+        top, name = f"data/{uuid.uuid4().hex}", fresh(df.columns, "batch")
+        df.withColumn(name, batch).write.partitionBy(name).parquet(f"{self.root}/{top}")
+        version, _, shards = self.manifest()
+        by_batch: dict[str, list[Shard]] = {}
+        for s in self._shards(top, 0):
+            by_batch.setdefault(s.path.split("/")[2], []).append(s)
+        for _, own in sorted(by_batch.items()):
+            shards = [*shards, *own]
+            version = self.commit(version, df.schema.json(), shards)
         return version
 
     def tier(self, size: int) -> int:
-        """Runs of one tier differ in size by less than the ratio; full ones have no tier below the top."""
+        """Shards of one tier differ in size by less than the ratio."""
         return int(math.log(max(size, 1), self.ratio))
 
-    def due(self, runs: list[Run]) -> list[Run]:
-        """The runs to merge next: the fullest of the lowest tiers with fan_in runs or more, of runs below the target size. Empty if none is due."""
-        tiers: dict[int, list[Run]] = {}
-        for r in runs:
-            if r.size < self.target:
+    def due(self, shards: list[Shard]) -> list[list[Shard]]:
+        """Groups to merge next: of every tier with fan_in shards or more below the target size, its shards packed into groups of about the target size. Empty if no tier is due.
+        A unit is a file: an arrival larger than the target, if it is many small files, is merged like any other."""
+        tiers: dict[int, list[Shard]] = {}
+        for r in shards:
+            if r.size < self.target / self.ratio:
                 tiers.setdefault(self.tier(r.size), []).append(r)
-        return next((t for _, t in sorted(tiers.items()) if len(t) >= self.fan_in), [])
-
-    def merge(self, group: list[Run]) -> int:
-        """Rewrites a group as files of about the target size and commits the exchange. Scan partitions are joined without a shuffle, so one source, however hot, is not gathered."""
-        version, schema, runs = self.manifest()
-        files = max(1, round(sum(r.size for r in group) / self.target))
-        path = f"data/{uuid.uuid4().hex}"
-        self._read(schema, group).coalesce(files).write.parquet(f"{self.root}/{path}")
-        merged = self._run(path, 1 + max(r.generation for r in group))
-        gone = {r.path for r in group}
-        return self.commit(version, schema, [*(r for r in runs if r.path not in gone), merged])
-
-    def compact(self, keep_old: bool = False) -> int:
-        """Merges until nothing is due; deletes what the last version does not name, unless keep_old."""
-        while group := self.due(self.manifest()[2]):
-            self.merge(group)
-            if not keep_old:
-                self.sweep()
+        groups: list[list[Shard]] = []
+        for _, tier in sorted(tiers.items()):
+            if len(tier) < self.fan_in:
+                continue
+            group: list[Shard] = []
+            for r in sorted(tier, key=lambda r: (r.size, r.path)):
+                if group and sum(x.size for x in group) + r.size > self.target:
+                    groups.append(group)
+                    group = []
+                group.append(r)
+            groups.append(group)
+        return [g for g in groups if len(g) > 1]
+
+    def merge(self, groups: list[list[Shard]]) -> int:
+        """Rewrites each group as one file and commits the exchange, JOB groups in a job. A group's files are read by one task of about the target size, without a shuffle, so no source, however hot, is gathered."""
+        version, schema, shards = self.manifest()
+        new: list[Shard] = []
+        for at in range(0, len(groups), JOB):
+            path, some = f"data/{uuid.uuid4().hex}", groups[at : at + JOB]
+            parts = [self._read(schema, g).coalesce(1) for g in some]
+            with conf(self.spark, spark__sql__unionOutputPartitioning=False):  # else a union of single partitions is a single partition
+                reduce(DataFrame.unionByName, parts).write.parquet(f"{self.root}/{path}")
+            new += self._shards(path, 1 + max(r.generation for g in some for r in g))
+        gone = {r.path for g in groups for r in g}
+        return self.commit(version, schema, [*(r for r in shards if r.path not in gone), *new])
+
+    def compact(self) -> int:
+        """Merges until nothing is due. Old shards stay for readers of older versions until sweep()."""
+        while groups := self.due(self.manifest()[2]):
+            self.merge(groups)
         return self.manifest()[0]
 
     def sweep(self) -> None:
-        """Deletes the files of runs that the last version does not name. Readers of older versions must be done, writers not under way."""
+        """Deletes the files that the last version does not name. Only when readers of older versions are done and no writer is under way."""
         named = {r.path for r in self.manifest()[2]}
-        for folder in [s.getPath() for s in self._fs.listStatus(self._path("data")) if s.isDirectory()]:
-            inner = [s.getPath() for s in self._fs.listStatus(folder) if s.isDirectory() and s.getPath().getName().startswith("__batch=")]
-            for p in inner or [folder]:
-                if "/".join(["data", *([folder.getName()] if inner else []), p.getName()]) not in named:
-                    self._fs.delete(p, True)
+        for path in self._files("data"):
+            if path not in named:
+                self._fs.delete(self._path(path), False)
 
-    def _read(self, schema: str, runs: list[Run]) -> DataFrame:
+    def _read(self, schema: str, shards: list[Shard]) -> DataFrame:
         from pyspark.sql import types as T
 
         kind = T.StructType.fromJson(json.loads(schema))
-        return self.spark.read.schema(kind).option("recursiveFileLookup", "true").parquet(*[f"{self.root}/{r.path}" for r in runs])
+        return self.spark.read.schema(kind).option("recursiveFileLookup", "true").parquet(*[f"{self.root}/{r.path}" for r in shards]) if shards else self.spark.createDataFrame([], kind)
 
     def read(self, version: int | None = None) -> DataFrame:
         """All rows of a version (the last one by default)."""
@@ -150,7 +205,7 @@ class ShardStore:
         return self._read(schema, runs)
 
     def layout(self, version: int | None = None) -> DataFrame:
-        """One row per run: path, size, rows, generation, tier."""
+        """One row per shard: path, size, rows, generation, tier."""
         runs = self.manifest(version)[2]
         rows = [(r.path, r.size, r.rows, r.generation, self.tier(r.size)) for r in runs]
         return self.spark.createDataFrame(rows, "path string, size long, rows long, generation int, tier int")

@@ -49,6 +49,7 @@ def op5_simhash_vptree(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op6_size_tiered_compaction(spark: SparkSession, sf_dir: str) -> DataFrame:
     store = compaction.shard_documents(table(spark, sf_dir, "documents"), f"{shared_folder(spark)}/topsieve-shards-{uuid.uuid4().hex}", target_bytes=64 << 20)
+    store.sweep()  # nobody else reads or writes this store
     return store.read().select("doc_id", "source", F.octet_length("text").cast("long").alias("n_bytes"), F.md5(F.encode("text", "utf-8")).alias("text_md5"))
 
 
@@ -97,13 +98,13 @@ _WORDS = rf"regexp_extract_all(translate(coalesce(text, ''), {_UP}), '[^\x00-\x2
 
 _OP2 = """
 WITH t AS (SELECT conv_id, turn, role, text, floor(conv_id / 2.0)::BIGINT AS pair_id, conv_id % 2 = 0 AS chosen FROM conversations),
-side AS (SELECT pair_id, turn, chosen, list_sort(list(coalesce(role, '<null>') || chr(0) || coalesce(text, '<null>'))) AS said FROM t WHERE pair_id IS NOT NULL AND turn IS NOT NULL GROUP BY ALL),
+side AS (SELECT pair_id, turn, chosen, list_sort(list((role IS NULL)::VARCHAR || (text IS NULL)::VARCHAR || chr(0) || coalesce(role, '') || chr(0) || coalesce(text, ''))) AS said FROM t WHERE pair_id IS NOT NULL AND turn IS NOT NULL GROUP BY ALL),
 both_ AS (SELECT pair_id, turn, max(CASE WHEN chosen THEN said END) AS c, max(CASE WHEN NOT chosen THEN said END) AS r FROM side GROUP BY ALL),
 first_ AS (SELECT pair_id, min(CASE WHEN c IS DISTINCT FROM r THEN turn END) AS first_difference FROM both_ GROUP BY ALL HAVING count(c) > 0 AND count(r) > 0),
 j AS (SELECT t.*, f.first_difference, CASE WHEN f.pair_id IS NULL OR turn IS NULL THEN 'single' WHEN first_difference IS NULL OR turn < first_difference THEN 'prompt' WHEN chosen THEN 'chosen' ELSE 'rejected' END AS part
       FROM t LEFT JOIN first_ f USING (pair_id))
 SELECT pair_id, part, conv_id, turn, role, '<|' || coalesce(role, 'user') || '|>' || chr(10) || coalesce(text, '') || '<|end|>' || chr(10) AS rendered,
-       (CASE WHEN part IN ('chosen', 'rejected') AND role = 'assistant' THEN 1 ELSE 0 END)::INTEGER AS loss_mask, CASE WHEN part <> 'single' THEN first_difference END AS first_difference
+       (CASE WHEN part IN ('chosen', 'rejected') AND role = 'assistant' THEN 1 ELSE 0 END)::INTEGER AS loss_mask, (CASE WHEN part IN ('chosen', 'rejected') AND role = 'assistant' THEN length(role) + 5 END)::INTEGER AS loss_start, CASE WHEN part <> 'single' THEN first_difference END AS first_difference
 FROM j WHERE part <> 'prompt' OR chosen
 """
 
@@ -123,10 +124,10 @@ FROM d LEFT JOIN words USING (rid) LEFT JOIN items USING (rid)
 _OP6 = "SELECT doc_id, source, octet_length(encode(text))::BIGINT AS n_bytes, md5(text) AS text_md5 FROM documents"
 
 _OP7 = """
-WITH v AS (SELECT vec_id, list_transform(embedding, lambda x: floor(x::DOUBLE * 256)) AS v FROM embeddings
+WITH v AS (SELECT row_number() OVER () AS rid, vec_id, list_transform(embedding, lambda x: floor(x::DOUBLE * 256)) AS v FROM embeddings
            WHERE vec_id IS NOT NULL AND embedding IS NOT NULL AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0),
-s AS (SELECT q.vec_id AS query_id, c.vec_id, list_dot_product(q.v, c.v)::BIGINT AS score FROM v q JOIN v c ON q.vec_id <> c.vec_id AND len(q.v) = len(c.v) WHERE q.vec_id % 50 = 0)
-SELECT query_id, r::INTEGER AS rank, vec_id, score FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS r FROM s) WHERE r <= 5
+s AS (SELECT q.rid, q.vec_id AS query_id, c.vec_id, list_dot_product(q.v, c.v)::BIGINT AS score FROM v q JOIN v c ON q.rid <> c.rid AND len(q.v) = len(c.v) WHERE q.vec_id % 50 = 0)
+SELECT query_id, r::INTEGER AS rank, vec_id, score FROM (SELECT *, row_number() OVER (PARTITION BY rid ORDER BY score DESC, vec_id) AS r FROM s) WHERE r <= 5
 """
 
 
