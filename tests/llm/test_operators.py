@@ -271,24 +271,43 @@ def test_store_keeps_odd_rows(spark, tmp_path, edge):
 # top-k
 
 
-def test_kd_tree_is_exact(spark):
+@pytest.mark.parametrize("block_bytes", [400, 1 << 20])
+def test_kd_tree_is_exact(spark, block_bytes):
     r = np.random.default_rng(3)
     rows = [(i, [float(x) for x in v]) for i, v in enumerate(np.round(r.normal(size=(700, 6)), 1))]
-    rows += [(1000, None), (1001, [1.0, None, 0.0, 0.0, 0.0, 0.0]), (1002, [float("nan")] * 6), (1003, [float("inf")] * 6), (None, [1.0] * 6), (1050, [1.0, 2.0]), (5, rows[9][1])]
-    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>").repartition(3)
+    rows += [(1000, None), (1001, [1.0, None, 0.0, 0.0, 0.0, 0.0]), (1002, [float("nan")] * 6), (1003, [float("inf")] * 6), (None, [1.0] * 6), (1050, [1.0, 2.0]), (5, rows[9][1]), (100, rows[30][1]), (150, rows[150][1])]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>").withColumn("id", F.lit("clash")).withColumn("row", F.lit(1)).withColumn("v", F.lit(None).cast("string")).repartition(3)
     got = defaultdict(list)
-    for x in kdtree.top_k(df, F.pmod(F.col("id"), F.lit(50)) == 0, shard=100, leaf=8, block_bytes=400).orderBy("query_id", "rank").collect():
-        got[x["query_id"]].append((x["score"], x["vec_id"]))
+    for x in kdtree.top_k(df, F.pmod(F.col("id"), F.lit(50)) == 0, shard=100, leaf=8, block_bytes=block_bytes).collect():
+        got[x["query_id"]].append((x["rank"], x["score"], x["vec_id"]))
     good = [(i, np.floor(np.float32(v).astype(float) * 256)) for i, v in rows if i is not None and v is not None and all(c is not None and np.isfinite(c) for c in v)]
-    want = {}
-    for q, v in {i: v for i, v in good if i % 50 == 0}.items():
-        scores = sorted(((-int(v @ w), i) for i, w in good if i != q and len(w) == len(v)))[:5]
-        if scores:
-            want[q] = [(-s, i) for s, i in scores]
-    assert dict(got) == want
+    want = defaultdict(list)
+    for n, (q, v) in enumerate(good):
+        if q % 50 == 0:
+            scores = sorted(((-int(v @ w), i) for m, (i, w) in enumerate(good) if m != n and len(w) == len(v)))[:5]
+            want[q] += [(rank, -s, i) for rank, (s, i) in enumerate(scores, 1)]
+    assert {q: sorted(x) for q, x in got.items()} == {q: sorted(x) for q, x in want.items() if x}
     assert kdtree.top_k(df.limit(0), F.col("id") == 0).count() == 0
 
 
+def test_tree_leaves_out_what_its_bounds_exclude():
+    r = np.random.default_rng(1)
+    v = np.floor(np.concatenate([r.normal(c, 0.3, size=(400, 3)) for c in ((9, 0, 0), (0, 9, 0), (-9, 0, 0), (0, -9, 0))]) * 256)
+    ids, seen = np.arange(len(v)), []
+    tree = kdtree.KDTree(ids, ids, v, 16)
+    assert all((v[tree.rows[a:b]] >= lo).all() and (v[tree.rows[a:b]] <= hi).all() for a, b, lo, hi in zip(tree.begin, tree.end, tree.low, tree.high, strict=True))
+
+    class Counted(kdtree.Best):
+        def add(self, rows, ids, scores):
+            seen.append(len(ids))
+            super().add(rows, ids, scores)
+
+    best = Counted(1, 5)
+    kdtree.search(tree, np.array([0]), v[:1], best)
+    order = np.argsort(-(v @ v[0]) + np.where(ids == 0, 1e18, 0), kind="stable")[:5]
+    assert best.score[0].tolist() == (v[order] @ v[0]).tolist() and sum(seen) < 400
+
+
 # licences
 
 

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import heapq
 from collections.abc import Iterator
 
 import numpy as np
@@ -9,37 +10,39 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import materialise
+from .common import materialise, staging_path
 
 #: Vectors of a shard's tree and of a leaf; bytes of query vectors in one broadcast.
-SHARD, LEAF, BLOCK_BYTES = 16384, 128, 8 << 20
+SHARD, LEAF, BLOCK_BYTES = 16384, 128, 32 << 20
 
 
 class KDTree:
-    """Median splits along the widest axis; every node has a tight bounding box."""
-
-    def __init__(self, ids: np.ndarray, vectors: np.ndarray, leaf: int = LEAF):
-        order, leaves, low, high = np.arange(len(ids)), [], [], []
-        stack = [(0, len(ids))]
-        while stack:
-            a, b = stack.pop()
+    """Median splits along the widest axis; every node has a tight bounding box. Node i holds vectors[begin[i]:end[i]]; its children are left[i] and left[i] + 1, or it is a leaf (-1)."""
+
+    def __init__(self, ids: np.ndarray, rows: np.ndarray, vectors: np.ndarray, leaf: int = LEAF):
+        order = np.arange(len(ids))
+        self.begin, self.end, self.left, low, high = [0], [len(ids)], [-1], [], []
+        node = 0
+        while node < len(self.begin):
+            a, b = self.begin[node], self.end[node]
             own = vectors[order[a:b]]
-            box = own.min(axis=0), own.max(axis=0)
-            axis = int(np.argmax(box[1] - box[0]))
-            if b - a > leaf and box[1][axis] > box[0][axis]:
+            low.append(own.min(axis=0))
+            high.append(own.max(axis=0))
+            axis = int(np.argmax(high[-1] - low[-1]))
+            if b - a > leaf and high[-1][axis] > low[-1][axis]:
                 mid = (b - a) // 2
                 order[a:b] = order[a:b][np.argpartition(own[:, axis], mid)]
-                stack += [(a + mid, b), (a, a + mid)]
-            else:
-                leaves.append((a, b))
-                low.append(box[0])
-                high.append(box[1])
-        self.ids, self.vectors, self.leaves = ids[order], vectors[order], leaves
+                self.left[node] = len(self.begin)
+                self.begin += [a, a + mid]
+                self.end += [a + mid, b]
+                self.left += [-1, -1]
+            node += 1
+        self.ids, self.rows, self.vectors = ids[order], rows[order], vectors[order]
         self.low, self.high = np.array(low), np.array(high)
 
-    def bounds(self, queries: np.ndarray) -> np.ndarray:
-        """The most that the inner product of a query with any point of a leaf's box can be."""
-        return np.maximum(queries, 0) @ self.high.T + np.minimum(queries, 0) @ self.low.T
+    def bound(self, node: int, queries: np.ndarray) -> np.ndarray:
+        """The most that the inner product of each query with any point of the node's box can be."""
+        return np.maximum(queries, 0) @ self.high[node] + np.minimum(queries, 0) @ self.low[node]
 
 
 class Best:
@@ -63,29 +66,32 @@ class Best:
         self.ids[rows], self.score[rows] = np.take_along_axis(all_ids, top, 1), np.take_along_axis(all_scores, top, 1)
 
 
-def search(tree: KDTree, query_ids: np.ndarray, queries: np.ndarray, best: Best) -> None:
-    """Best-first: every query visits its leaves in falling order of their bounds, until a bound is below its k-th score. In each round the queries
-    that visit the same leaf are scored together."""
-    bound = tree.bounds(queries)
-    order = np.argsort(-bound, axis=1, kind="stable")
-    live = np.arange(len(queries))
-    for step in range(bound.shape[1]):
-        leaf = order[live, step]
-        open_ = bound[live, leaf] >= best.kth()[live]
-        live, leaf = live[open_], leaf[open_]
-        if not len(live):
-            return
-        by = np.argsort(leaf, kind="stable")
-        cuts = np.flatnonzero(np.diff(leaf[by])) + 1
-        for rows in np.split(by, cuts):
-            a, b = tree.leaves[leaf[rows[0]]]
-            rows = live[rows]
-            scores = queries[rows] @ tree.vectors[a:b].T
-            ids = tree.ids[a:b]
-            scores = np.where(ids[None, :] == query_ids[rows, None], -np.inf, scores)
-            useful = (scores >= best.kth()[rows, None]).any(axis=1) & (scores > -np.inf).any(axis=1)
-            if useful.any():
-                best.add(rows[useful], ids, scores[useful])
+def search(tree: KDTree, query_rows: np.ndarray, queries: np.ndarray, best: Best) -> None:
+    """Best-first from the root: of the nodes that wait, the one with the highest bound is next, with all queries that wait there. A query whose k-th score is above the node's bound for it is left out; at a leaf
+    the others are scored together, which raises their k-th scores for all that still waits; else both children wait, each with its own bounds."""
+    start = tree.bound(0, queries)
+    waiting = [(-float(start.max()), 0, 0, np.arange(len(queries)), start)] if len(queries) else []
+    number = 0
+    while waiting:
+        _, _, node, rows, bound = heapq.heappop(waiting)
+        open_ = bound >= best.kth()[rows]
+        rows = rows[open_]
+        if not len(rows):
+            continue
+        if tree.left[node] >= 0:
+            for child in (tree.left[node], tree.left[node] + 1):
+                bound = tree.bound(child, queries[rows])
+                near = bound >= best.kth()[rows]
+                if near.any():
+                    number += 1
+                    heapq.heappush(waiting, (-float(bound[near].max()), number, child, rows[near], bound[near]))
+            continue
+        a, b = tree.begin[node], tree.end[node]
+        scores = queries[rows] @ tree.vectors[a:b].T
+        scores = np.where(tree.rows[None, a:b] == query_rows[rows, None], -np.inf, scores)
+        useful = (scores >= best.kth()[rows, None]).any(axis=1) & (scores > -np.inf).any(axis=1)
+        if useful.any():
+            best.add(rows[useful], tree.ids[a:b], scores[useful])
 
 
 def scaled(vectors: DataFrame, id_col: str, vec_col: str, scale: float) -> DataFrame:
@@ -96,57 +102,48 @@ def scaled(vectors: DataFrame, id_col: str, vec_col: str, scale: float) -> DataF
     return vectors.where(good).select(F.col(id_col).cast("long").alias("id"), whole.alias("v"))
 
 
-def _by_length(ids: np.ndarray, lists: pa.Array) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+def _by_length(ids: np.ndarray, rows: np.ndarray, lists: pa.Array) -> Iterator[tuple[int, np.ndarray, np.ndarray, np.ndarray]]:
     size = np.diff(lists.offsets.to_numpy())
     flat = lists.flatten().to_numpy(zero_copy_only=False)
     start = np.cumsum(size) - size
     for n in np.unique(size):
-        rows = np.flatnonzero(size == n)
-        yield int(n), ids[rows], flat[start[rows][:, None] + np.arange(n)]
-
+        at = np.flatnonzero(size == n)
+        yield int(n), ids[at], rows[at], flat[start[at][:, None] + np.arange(n)]
 
-def _query_blocks(queries: DataFrame, block_bytes: int) -> Iterator[dict[int, tuple[np.ndarray, np.ndarray]]]:
-    """Queries by vector length, in blocks of bounded size, read row by row."""
-    held, size = [], 0
 
-    def block():
-        ids, lists = np.array([i for i, _ in held], np.int64), pa.array([v for _, v in held], pa.list_(pa.float64()))
-        return {n: (i, v) for n, i, v in _by_length(ids, lists)}
-
-    for key, v in queries.toLocalIterator():
-        held.append((key, v))
-        size += 8 * len(v) + 8
-        if size >= block_bytes:
-            yield block()
-            held, size = [], 0
-    if held:
-        yield block()
+def _column(batches, name: str) -> pa.Array:
+    return pa.concat_arrays([b.column(name) for b in batches])
 
 
 def top_k(vectors: DataFrame, is_query, k: int = 5, id_col: str = "vec_id", vec_col: str = "embedding", scale: float = 256.0, shard: int = SHARD, leaf: int = LEAF, block_bytes: int = BLOCK_BYTES) -> DataFrame:
-    """query_id, rank (from 1), vec_id, score: each query's k highest inner products with all rows of other ids (all, if fewer), ties to the smaller id.
+    """query_id, rank (from 1), vec_id, score: each query's k highest inner products with all other rows (all, if fewer), ties to the smaller id.
+
+    is_query: a condition on `id`; every such row is a query of its own, also where an id is repeated. Vectors are floored after scaling, so that scores are whole numbers; queries meet only vectors of their own
+    length. A repeated row is one candidate for each copy; a query doesn't meet its own row, but its copies. Rows that hold nulls or non-finite numbers take no part.
 
-    is_query: a condition on `id`. Vectors are floored after scaling, so that scores are whole numbers; queries meet only vectors of their own length.
-    A repeated row is one candidate for each copy, a repeated query id one query. Rows that hold nulls or non-finite numbers take no part.
-    Queries are broadcast in blocks of bounded size. Each task builds a tree for every `shard` candidates and hands the k-th scores on
-    from tree to tree. k rows for each query and task are shuffled."""
+    Queries are taken in blocks of about block_bytes, dealt by a hash of their row: a block is fetched as Arrow columns, broadcast, and searched against all rows before the next is fetched, so the driver and each
+    task hold one block. Each task builds a tree for every `shard` candidates and hands the k-th scores on from tree to tree. k rows for each query and task are shuffled."""
     spark = vectors.sparkSession
-    rows = materialise(scaled(vectors, id_col, vec_col, scale), "kdtree")
-    parts = []
-    for block in _query_blocks(rows.where(is_query).dropDuplicates(["id"]), block_bytes):
-        shared = spark.sparkContext.broadcast(block)
+    rows = materialise(scaled(vectors, id_col, vec_col, scale).withColumn("row", F.monotonically_increasing_id()), "kdtree")
+    queries = rows.where(is_query)
+    size = queries.agg(F.sum(8 * F.size("v") + 16)).first()[0] or 0
+    blocks = max(1, -(-size // block_bytes))
+    kinds, found = "query_id long, query_row long, vec_id long, score long", None
+    for block in range(blocks):
+        part = queries.where(F.pmod(F.xxhash64("row"), F.lit(blocks)) == block) if blocks > 1 else queries
+        held = part.toArrow().combine_chunks().to_batches()
+        own = {n: (i, r, v) for b in held for n, i, r, v in _by_length(b.column("id").to_numpy(), b.column("row").to_numpy(), b.column("v"))}
+        shared = spark.sparkContext.broadcast(own)
 
         def run(batches, shared=shared):
-            best = {n: Best(len(ids), k) for n, (ids, _) in shared.value.items()}
+            best = {n: Best(len(ids), k) for n, (ids, _, _) in shared.value.items()}
 
             def visit(held):
-                ids = np.concatenate([b.column(0).to_numpy() for b in held])
-                lists = pa.concat_arrays([b.column(1) for b in held])
-                for n, own, v in _by_length(ids, lists):
+                for n, ids, at, v in _by_length(_column(held, "id").to_numpy(), _column(held, "row").to_numpy(), _column(held, "v")):
                     if n in best:
-                        query_ids, q = shared.value[n]
+                        _, query_rows, q = shared.value[n]
                         _check(v, q)
-                        search(KDTree(own, v, leaf), query_ids, q, best[n])
+                        search(KDTree(ids, at, v, leaf), query_rows, q, best[n])
 
             held, size = [], 0
             for batch in batches:
@@ -160,14 +157,18 @@ def top_k(vectors: DataFrame, is_query, k: int = 5, id_col: str = "vec_id", vec_
                 visit(held)
             for n, b in best.items():
                 i, j = np.nonzero(b.score > -np.inf)
-                yield pa.RecordBatch.from_arrays([pa.array(shared.value[n][0][i]), pa.array(b.ids[i, j]), pa.array(b.score[i, j].astype(np.int64))], ["query_id", "vec_id", "score"])
-
-        parts.append(rows.mapInArrow(run, "query_id long, vec_id long, score long"))
-    found = parts[0] if parts else spark.createDataFrame([], "query_id long, vec_id long, score long")
-    for part in parts[1:]:
-        found = found.unionAll(part)
-    rank = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))
-    return found.withColumn("rank", rank).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
+                ids, query_rows, _ = shared.value[n]
+                yield pa.RecordBatch.from_arrays([pa.array(ids[i]), pa.array(query_rows[i]), pa.array(b.ids[i, j]), pa.array(b.score[i, j].astype(np.int64))], [f.split()[0] for f in kinds.split(", ")])
+
+        one = rows.mapInArrow(run, kinds)
+        if blocks > 1:  # block by block: what is found is stored, so that no plan grows with the queries
+            if found is None:
+                found = staging_path(spark, "kdtree-found")
+            one.write.mode("append").parquet(found)
+            shared.unpersist()
+    out = spark.read.schema(kinds).parquet(found) if found else one
+    rank = F.row_number().over(Window.partitionBy("query_id", "query_row").orderBy(F.desc("score"), "vec_id"))
+    return out.withColumn("rank", rank).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
 
 
 def _check(v: np.ndarray, q: np.ndarray) -> None:

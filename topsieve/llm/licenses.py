@@ -9,6 +9,8 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import fresh
+
 #: Phrases and their labels.
 PHRASES = {"gnu general public license": "gpl", "apache license": "apache", "cc by": "cc-by", "mit license": "mit"}
 #: Short public licence notices and their labels; the templates of the join.
@@ -71,48 +73,60 @@ def templates(docs: DataFrame, notices=NOTICES, threshold: float = THRESHOLD, te
     return [Template(label, tuple(sorted(s, key=rank)), max(1, math.ceil(threshold * len(s) - 1e-9))) for label, s in sets if s]
 
 
-def _verify(block: Column, t: Template) -> Column:
-    """The overlap of a block's words (an array) with a template, 0 if below its need: prefix, length and positional filters, then the whole count."""
-    tokens = F.array(*map(F.lit, t.tokens))
-    first = F.array_position(F.transform(F.array(*map(F.lit, t.prefix)), lambda w: F.array_contains(block, w)), True)
-    # tokens from the first shared one on, in global order, are all that can still be shared
-    enough = (first > 0) & (F.size(block) >= t.need) & (F.lit(len(t.tokens) + 1) - first >= t.need)
-    overlap = F.size(F.array_intersect(tokens, block))
-    return F.when(enough & (overlap >= t.need), overlap).otherwise(0)
+class Index:
+    """The templates as literal columns: by token of a prefix, the templates that have it there and its place; for each template its tokens and how many a block must hold."""
+
+    def __init__(self, ts: list[Template]):
+        rare = sorted({w for t in ts for w in t.prefix})
+        entry = lambda w: F.array(*[F.struct(F.lit(i).alias("t"), F.lit(t.prefix.index(w) + 1).alias("place")) for i, t in enumerate(ts) if w in t.prefix])
+        self.by_token = F.map_from_arrays(F.array(*map(F.lit, rare)), F.array(*map(entry, rare)))
+        self.tokens = F.array(*[F.array(*map(F.lit, t.tokens)) for t in ts])
+        self.need = F.array(*[F.lit(t.need) for t in ts])
+        self.label = F.array(*[F.lit(t.label) for t in ts])
+        self.rare = F.array(*map(F.lit, rare))
+
+    def matches(self, block: Column) -> Column:
+        """The templates that a block (its number and distinct words) contains. Candidates are those with a prefix token in the block: looked up, not tried one by one. From the first shared token on in global
+        order (its place) a template must have tokens enough, and the block must be long enough; what passes is counted whole."""
+        words = block["words"]
+        found = F.flatten(F.transform(F.array_intersect(self.rare, words), lambda w: F.element_at(self.by_token, w)))
+        best = F.array_distinct(F.transform(found, lambda c: F.struct(c["t"].alias("t"), F.array_min(F.transform(F.filter(found, lambda d: d["t"] == c["t"]), lambda d: d["place"])).alias("place"))))
+        tokens, need = lambda c: F.element_at(self.tokens, c["t"] + 1), lambda c: F.element_at(self.need, c["t"] + 1)
+        able = F.filter(best, lambda c: (F.size(tokens(c)) + 1 - c["place"] >= need(c)) & (F.size(words) >= need(c)))
+        counted = F.transform(able, lambda c: F.struct(c["t"].alias("t"), F.size(F.array_intersect(tokens(c), words)).alias("shared")))
+        return F.transform(F.filter(counted, lambda c: c["shared"] >= need(c)), lambda c: F.struct(block["block"].alias("block"), F.element_at(self.label, c["t"] + 1).alias("label"), (c["shared"] / F.size(tokens(c))).alias("containment")))
 
 
 def scan(docs: DataFrame, notices=NOTICES, phrases: dict[str, str] = PHRASES, threshold: float = THRESHOLD, text_col: str = "text", block_sep: str = "\n") -> DataFrame:
-    """docs (all columns) and a struct `license`: n_words; n_base, first_word, last_word and base_labels of the phrases; notices, an array of
+    """docs (all columns; one named license is replaced) and a struct `license`: n_words; n_base, first_word, last_word and base_labels of the phrases; notices, an array of
     (block, label, containment) for every text block (a line) that holds at least `threshold` of a notice's distinct words.
 
     Exact: global token frequencies come from one pass over all texts; a block is looked at only if it holds a word of some template's
-    prefix, and every such block is verified. All is computed within a row: no explode, join or shuffle, so neither long texts nor hot lines or repeated rows meet anywhere. Null texts
+    prefix, an index of prefix tokens says which templates, and every such pair that can reach the threshold is verified. All is computed within a row: no explode, join or shuffle, so neither long texts nor hot lines or repeated rows meet anywhere. Null texts
     are empty: no words, no places, no notices."""
     ts = templates(docs, notices, threshold, text_col)
     rare = sorted({w for t in ts for w in t.prefix})
-    t = F.col("__spaced")
+    held = fresh([*docs.columns, "license"], "spaced")
+    t = F.col(held)
     place = " (?:" + "|".join(p.replace(" ", " +") for p in sorted(phrases, key=len, reverse=True)) + ")(?= )"
     # a set lookup of one word of each phrase comes first, so that few texts meet a regular expression
     marks = {max(p.split(" "), key=lambda w: (len(w), w)) for p in phrases}
     count = {p: F.regexp_count(t, F.lit(f" {p.replace(' ', ' +')}(?= )")) for p in phrases}
-    out = docs.withColumn("__spaced", spaced(F.col(text_col))).withColumn("__words", F.split("__spaced", " "))
-    out = out.withColumn("__any", F.when(holds(F.col("__words"), marks), F.rlike(t, F.lit(place))).otherwise(False))
-    has = F.col("__any")
+    out = docs.withColumn(held, spaced(F.col(text_col)))
+    # words are counted where a blank is followed by none, so that no array of all words is made
+    has = F.reduce(F.array(*[F.contains(t, F.lit(f" {w} ")) for w in sorted(marks)]), F.lit(False), lambda a, b: a | b) & F.rlike(t, F.lit(place)) if marks else F.lit(False)
     # not by regexp_instr and substring: one counts UTF-16 units, the other code points
     begin = F.size(words_in(F.regexp_extract(t, f"(?s)^(.*?){place}", 1)))
     # the last place starts after everything that a greedy match can put before it
     end = F.size(words_in(F.regexp_extract(t, f"(?s)^(.*){place}", 1)))
     total = reduce(lambda a, b: a + b, count.values()).cast("long")
     base = F.array_sort(F.array_distinct(F.filter(F.array(*[F.when(count[p] > 0, F.lit(x)) for p, x in phrases.items()]), lambda x: x.isNotNull())))
-    lines = F.filter(F.transform(F.split(F.coalesce(F.col(text_col), F.lit("")), block_sep), lambda s, i: F.struct(i.alias("block"), spaced(s).alias("line"))), lambda b: holds(F.split(b["line"], " "), rare))
-    blocks = F.transform(lines, lambda b: F.struct(b["block"].alias("block"), F.array_distinct(words_in(b["line"])).alias("words")))
-
-    def match(b: Column) -> Column:
-        each = F.array(*[F.struct(b["block"].alias("block"), F.lit(t.label).alias("label"), (_verify(b["words"], t) / F.lit(len(t.tokens))).alias("containment")) for t in ts])
-        return F.filter(each, lambda m: m["containment"] > 0)
-
+    index = Index(ts) if ts else None
+    lines = F.transform(F.split(F.coalesce(F.col(text_col), F.lit("")), block_sep), lambda s, i: F.struct(i.alias("block"), F.split(spaced(s), " ").alias("words")))
+    blocks = F.transform(F.filter(lines, lambda b: holds(b["words"], rare)), lambda b: F.struct(b["block"].alias("block"), F.array_distinct(F.array_remove(b["words"], "")).alias("words")))
     empty = F.array().cast("array<struct<block:int,label:string,containment:double>>")
-    found = F.when(holds(F.col("__words"), rare), F.flatten(F.transform(blocks, match))).otherwise(empty) if ts else empty
-    n_words = F.size(F.array_remove("__words", "")).cast("long")
+    some = F.reduce(F.array(*[F.contains(t, F.lit(f" {w} ")) for w in rare]), F.lit(False), lambda a, b: a | b) if rare else F.lit(False)
+    found = F.when(some, F.flatten(F.transform(blocks, index.matches))).otherwise(empty) if ts else empty
+    n_words = F.regexp_count(t, F.lit(" [^ ]")).cast("long")
     fields = [n_words.alias("n_words"), F.when(has, total).otherwise(F.lit(0).cast("long")).alias("n_base"), F.when(has, begin.cast("long")).alias("first_word"), F.when(has, end.cast("long")).alias("last_word"), F.when(has, base).otherwise(F.array().cast("array<string>")).alias("base_labels"), found.alias("notices")]
-    return out.withColumn("license", F.struct(*fields)).drop("__spaced", "__words", "__any")
+    return out.withColumn("license", F.struct(*fields)).drop(held)
