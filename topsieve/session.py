@@ -66,6 +66,13 @@ def delete(spark: SparkSession, path: str) -> None:
     target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
 
 
+def discard(stored: DataFrame) -> None:
+    """Deletes a table that materialise() gave, when nothing that is still to run reads it."""
+    files = stored.inputFiles()
+    if files and "/topsieve-" in files[0]:
+        delete(stored.sparkSession, files[0].rsplit("/", 1)[0])
+
+
 @contextmanager
 def staging(spark: SparkSession):
     """Deletes, at its end, all tables that were staged inside: results must have been written or collected by then."""
