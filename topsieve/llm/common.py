@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from topsieve.session import drop_tables, fresh, materialise, shared_folder, staging_path  # noqa: F401
+from topsieve.session import discard, drop_tables, fresh, materialise, shared_folder, staging_path  # noqa: F401
 
 #: The words "[^\x00-\x2F\x3A-\x60\x7B-\x7F]+" of a text whose A-Z are lower-cased: every byte outside 0-9, a-z and UTF-8 sequences parts words.
 _KEEP = {*b"0123456789abcdefghijklmnopqrstuvwxyz", *range(0x80, 0x100)}

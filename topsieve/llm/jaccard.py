@@ -3,6 +3,8 @@
 from __future__ import annotations
 
 from fractions import Fraction
+from functools import reduce
+from operator import add
 
 import numpy as np
 import pyarrow as pa
@@ -10,16 +12,18 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import fresh, materialise, slices
+from .common import discard, fresh, materialise, slices
 from .components import component_ids, connected
 from .hashing import GROUP
 from .hashing import shingles as shingle_sets
 from .simhash import fingerprint, linked
 
-#: Documents whose shingles are counted to tell common ones, and common shingles that are kept at most: they only set the order, which may be any.
-SAMPLE, COMMON, OFTEN = 1 << 13, 1 << 18, 3
+#: One of SAMPLE documents (of LEAST at least) has its shingles counted to tell common ones, of which at most COMMON are kept: they only set the order, which may be any.
+SAMPLE, LEAST, COMMON, OFTEN = 16, 1 << 12, 1 << 18, 3
 #: From so many members on, those of a shingle are first held against two of them.
 MANY = 32
+#: Classes of shingles whose parity a set keeps (a power of two, 64 at least).
+PARITY = 512
 #: Bits of the filter that says which documents' sets are needed again; a false hit costs a set, none is missed.
 BITS = 1 << 25
 
@@ -41,6 +45,12 @@ def prefix(shingles: np.ndarray, threshold: Fraction, common: np.ndarray, often:
     return shingles[:size]
 
 
+def parity(found: np.ndarray) -> np.ndarray:
+    """For each of PARITY classes of shingles, whether a set has an odd number of them, as 64-bit words. Two sets differ in at least as many shingles as these bits differ: a bound that never errs."""
+    odd = np.bincount((found >> np.uint64(7)).astype(np.int64) & (PARITY - 1), minlength=PARITY).astype(np.uint8) & 1
+    return np.packbits(odd, bitorder="little").view(np.int64)
+
+
 def _sets(docs: DataFrame, text_col: str, shingle: int, schema: T.StructType, row, *more: str) -> DataFrame:
     """mapInArrow over (more..., text): a row for each text, what `row` gives for (more..., set of shingles); None for none. The set is None for a text that `wanted` of row passes over."""
     from pyspark.sql.pandas.types import to_arrow_schema
@@ -66,9 +76,9 @@ def _fields(text: str) -> T.StructType:
 
 
 def common_shingles(docs: DataFrame, text_col: str, shingle: int) -> tuple[np.ndarray, np.ndarray]:
-    """(shingle, documents) of the most frequent shingles of a sample of bounded size, ascending by shingle."""
+    """(shingle, documents) of the most frequent shingles of a fixed share of documents, ascending by shingle."""
     n = docs.count()
-    some = docs.sample(SAMPLE / n, seed=42) if n > SAMPLE else docs
+    some = docs.sample(max(1 / SAMPLE, LEAST / n), seed=42) if n > LEAST else docs
     sets = _sets(some, text_col, shingle, _fields("s array<bigint>"), lambda found: (found.view(np.int64),))
     rows = sets.select(F.explode("s").alias("s")).groupBy("s").agg(F.count("*").alias("n")).where(F.col("n") >= OFTEN).orderBy(F.desc("n"), "s").limit(COMMON).toArrow()
     common, often = rows.column("s").to_numpy().view(np.uint64), rows.column("n").to_numpy()
@@ -113,11 +123,11 @@ def near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     common = spark.sparkContext.broadcast(common_shingles(docs, text_col, shingle))
 
     def first(key, found):
-        return key, digest(found), len(found), prefix(found, threshold, *common.value).view(np.int64), np.array(fingerprint(found), np.uint64).view(np.int64)
+        return key, digest(found), len(found), prefix(found, threshold, *common.value).view(np.int64), np.array(fingerprint(found), np.uint64).view(np.int64), parity(found)
 
-    schema = T.StructType([T.StructField("id", docs.schema[id_col].dataType), *_fields("node bigint, size int, prefix array<bigint>, fp array<bigint>").fields])
+    schema = T.StructType([T.StructField("id", docs.schema[id_col].dataType), *_fields("node bigint, size int, prefix array<bigint>, fp array<bigint>, parity array<bigint>").fields])
     prints = materialise(_sets(docs, text_col, shingle, schema, first, id_col), "jaccard")
-    nodes = prints.groupBy("node").agg(F.min("id").alias("low"), F.min("size").alias("size"), F.min("prefix").alias("prefix"), F.min("fp").alias("fp"))
+    nodes = prints.groupBy("node").agg(F.min("id").alias("low"), F.min("size").alias("size"), F.min("prefix").alias("prefix"), F.min("fp").alias("fp"), F.min("parity").alias("parity"))
     nodes = materialise(nodes, "jaccard")
     # dealt out once by shingle, for the groups and for the join with them
     places = nodes.where("size > 0").select("node", "size", F.posexplode("prefix").alias("pos", "token")).repartition("token")
@@ -132,19 +142,20 @@ def near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
         links = materialise(_similar(stars, _sets_of(docs, nodes, stars, id_col, text_col, shingle), threshold), "jaccard")
 
     rooted = shared.select("token", "node", "size", "pos").join(connected(links), "node", "left").withColumn("root", F.coalesce("root", "node"))
-    rooted = materialise(rooted, "jaccard").repartition("token")
+    stored = materialise(rooted, "jaccard")
+    rooted = stored.repartition("token")
     split = rooted.groupBy("token").agg(F.min("root").alias("r1"), F.max("root").alias("r2")).where("r1 < r2").select("token")
-    open_ = materialise(rooted.join(split, "token"), "jaccard")
-    x = open_.select("token", F.col("node").alias("a"), F.col("size").alias("n"), F.col("pos").alias("i"), F.col("root").alias("r"))
-    y = open_.select("token", F.col("node").alias("b"), F.col("size").alias("m"), F.col("pos").alias("j"), F.col("root").alias("s"))
+    open_ = materialise(rooted.join(split, "token").select("token", "node", "size", "pos", "root"), "jaccard")
+    for done in (shared, stored):
+        discard(done)
+    held = open_.join(nodes.select("node", "parity"), "node").repartition("token")
+    x = held.select("token", F.col("node").alias("a"), F.col("size").alias("n"), F.col("pos").alias("i"), F.col("root").alias("r"), F.col("parity").alias("u"))
+    y = held.select("token", F.col("node").alias("b"), F.col("size").alias("m"), F.col("pos").alias("j"), F.col("root").alias("s"), F.col("parity").alias("v"))
     p, q = threshold.numerator, threshold.denominator
-    fits = F.least("n", "m") * q >= F.greatest("n", "m") * p
-    pairs = x.join(y, "token").where((F.col("a") < F.col("b")) & (F.col("r") != F.col("s")) & fits)
-    pairs = pairs.groupBy("a", "b").agg(F.count("*").alias("c"), F.min("i").alias("i"), F.min("j").alias("j"), F.first("n").alias("n"), F.first("m").alias("m"))
-    # what two sets share: nothing before their first common place, and beside the c common shingles of the prefixes only what one of them has after its prefix
-    rest = F.greatest(*(F.ceil(F.col(k) * p / q - F.lit(1e-9)) - 1 for k in ("n", "m")))
-    most = F.least(F.col("n") - F.col("i"), F.col("m") - F.col("j"), F.col("c") + rest)
-    pairs = materialise(pairs.where(most * (p + q) >= (F.col("n") + F.col("m")) * p).select("a", "b"), "jaccard")
+    # similar sets share nothing before their first common place, and differ in few shingles: what parity shows is checked before a pair is made
+    differ = reduce(add, (F.bit_count(F.col("u")[w].bitwiseXOR(F.col("v")[w])) for w in range(PARITY // 64)))
+    fits = (F.least("n", "m") * q >= F.greatest("n", "m") * p) & (F.least(F.col("n") - F.col("i"), F.col("m") - F.col("j")) * (p + q) >= (F.col("n") + F.col("m")) * p) & (differ * (p + q) <= (F.col("n") + F.col("m")) * (q - p))
+    pairs = materialise(x.join(y, "token").where((F.col("a") < F.col("b")) & (F.col("r") != F.col("s")) & fits).select("a", "b").distinct(), "jaccard")
     links = links.unionAll(materialise(_similar(pairs, _sets_of(docs, nodes, pairs, id_col, text_col, shingle), threshold), "jaccard"))
 
     return prints.select(F.col("id").alias(id_col), "node").join(component_ids(nodes, connected(links)), "node").select(id_col, "component_id")

@@ -222,7 +222,7 @@ def deduplicate(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     n = some.count()
     if not n:
         return docs
-    bits = min(1 << 28, max(1 << 16, 1 << (16 * n).bit_length()))
+    bits = min(1 << 28, max(1 << 16, 1 << (8 * n).bit_length()))
     bit = F.pmod(F.xxhash64("id"), F.lit(bits))
     bitmap = some.select(bit.alias("bit")).groupBy(F.floor(F.col("bit") / 64).alias("word")).agg(F.expr("bit_or(shiftleft(1L, cast(bit % 64 as int)))").alias("bits"))
     word, mask, at = (fresh(docs.columns, c) for c in ("word", "bits", "bit"))
