@@ -44,8 +44,8 @@ def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 STAGES = [("language", language), ("quality", clean), ("near_duplicates", unique), ("decontamination", uncontaminated), ("byte_bpe", tokens)]
 
-#: The random field, the resampling model, XXH64 and BPE have no SQL; tests/llm holds near duplicates against brute force and
-#: quality against held-out labels; the language stage has no independent result to be held against.
+#: The random field, the resampling model, XXH64 and BPE have no SQL. tests/llm holds the near duplicates, the quality model with its selection, and contamination against brute force, BPE
+#: against the library's own result, and language and quality against held-out labels; which documents the language stage rejects has no independent result to be held against.
 ORACLE_SQL = None
 
 
