@@ -111,6 +111,14 @@ def _sets_of(docs: DataFrame, nodes: DataFrame, pairs: DataFrame, id_col: str, t
     return materialise(found.dropDuplicates(["node"]), "jaccard")
 
 
+def _verified(docs: DataFrame, nodes: DataFrame, pairs: DataFrame, threshold: Fraction, id_col: str, text_col: str, shingle: int) -> DataFrame:
+    """_similar() over the whole sets, which are stored no longer than that takes."""
+    sets = _sets_of(docs, nodes, pairs, id_col, text_col, shingle)
+    found = materialise(_similar(pairs, sets, threshold), "jaccard")
+    discard(sets)
+    return found
+
+
 def near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 5, threshold: Fraction = Fraction(4, 5), radius: int = 4) -> DataFrame:
     """One row per input row: id and component_id, the smallest id of those that chains of links reach; linked are documents whose sets of `shingle`-word runs have a Jaccard
     similarity of `threshold` or more. A null id gets its group's component. Null texts and texts without words have the empty set and are one group.
@@ -126,20 +134,25 @@ def near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
         return key, digest(found), len(found), prefix(found, threshold, *common.value).view(np.int64), np.array(fingerprint(found), np.uint64).view(np.int64), parity(found)
 
     schema = T.StructType([T.StructField("id", docs.schema[id_col].dataType), *_fields("node bigint, size int, prefix array<bigint>, fp array<bigint>, parity array<bigint>").fields])
-    prints = materialise(_sets(docs, text_col, shingle, schema, first, id_col), "jaccard")
-    nodes = prints.groupBy("node").agg(F.min("id").alias("low"), F.min("size").alias("size"), F.min("prefix").alias("prefix"), F.min("fp").alias("fp"), F.min("parity").alias("parity"))
-    nodes = materialise(nodes, "jaccard")
+    wide = materialise(_sets(docs, text_col, shingle, schema, first, id_col), "jaccard")
+    nodes = wide.groupBy("node").agg(F.min("id").alias("low"), F.min("size").alias("size"), F.min("prefix").alias("prefix"), F.min("fp").alias("fp"), F.min("parity").alias("parity"))
+    whole = materialise(nodes, "jaccard")
+    # prefixes are most of what is stored: each copy of them goes as soon as the next is made
+    prints = materialise(wide.select("id", "node"), "jaccard")
+    discard(wide)
     # dealt out once by shingle, for the groups and for the join with them
-    places = nodes.where("size > 0").select("node", "size", F.posexplode("prefix").alias("pos", "token")).repartition("token")
+    places = whole.where("size > 0").select("node", "size", F.posexplode("prefix").alias("pos", "token")).repartition("token")
     group = places.groupBy("token").agg(F.count("*").alias("members"), F.min("node").alias("one"), F.max("node").alias("two")).where("members > 1")
     shared = materialise(places.join(group, "token"), "jaccard")
+    nodes = materialise(whole.drop("prefix"), "jaccard")
+    discard(whole)
 
     links = spark.createDataFrame([], "a long, b long")
     stars = shared.where(F.col("members") > MANY).select(F.explode(F.array("one", "two")).alias("a"), F.col("node").alias("b")).where("a != b").groupBy(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).agg(F.count("*").alias("c"))
     near = linked(nodes.where("size > 0"), radius)
     stars = materialise(stars.where("c > 1").select("a", "b").unionAll(near.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))).distinct(), "jaccard")
     if stars.limit(1).count():
-        links = materialise(_similar(stars, _sets_of(docs, nodes, stars, id_col, text_col, shingle), threshold), "jaccard")
+        links = _verified(docs, nodes, stars, threshold, id_col, text_col, shingle)
 
     rooted = shared.select("token", "node", "size", "pos").join(connected(links), "node", "left").withColumn("root", F.coalesce("root", "node"))
     stored = materialise(rooted, "jaccard")
@@ -156,6 +169,6 @@ def near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     differ = reduce(add, (F.bit_count(F.col("u")[w].bitwiseXOR(F.col("v")[w])) for w in range(PARITY // 64)))
     fits = (F.least("n", "m") * q >= F.greatest("n", "m") * p) & (F.least(F.col("n") - F.col("i"), F.col("m") - F.col("j")) * (p + q) >= (F.col("n") + F.col("m")) * p) & (differ * (p + q) <= (F.col("n") + F.col("m")) * (q - p))
     pairs = materialise(x.join(y, "token").where((F.col("a") < F.col("b")) & (F.col("r") != F.col("s")) & fits).select("a", "b").distinct(), "jaccard")
-    links = links.unionAll(materialise(_similar(pairs, _sets_of(docs, nodes, pairs, id_col, text_col, shingle), threshold), "jaccard"))
+    links = links.unionAll(_verified(docs, nodes, pairs, threshold, id_col, text_col, shingle))
 
     return prints.select(F.col("id").alias(id_col), "node").join(component_ids(nodes, connected(links)), "node").select(id_col, "component_id")
