@@ -1,8 +1,33 @@
-"""Experiments that read the given tables."""
+"""Queries of the published tables read the given table: each against its SQL, and a changed table changes the result."""
 
-from topsieve import workloads
+import duckdb
+import pytest
+
+from topsieve import registry, workloads
 from topsieve.sources.tables import load
 
+NAMES = [f"{kind}_{name}" for kind in ("analysis", "workload_table") for name in ("buckets", "output", "input", "input_median")] + ["analysis_trace"]
+
+
+def sql_rows(folder, query):
+    con = duckdb.connect()
+    con.execute("SET TimeZone = 'UTC'")
+    con.execute(f"CREATE VIEW lineitem AS SELECT * FROM '{folder}/lineitem.parquet'")
+    return sorted(con.execute(query).fetchall())
+
+
+@pytest.mark.parametrize("name", NAMES)
+def test_against_sql(spark, small, name):
+    folder = small.replace("0.001", "0.01")
+    got = registry.queries()[name](spark, folder)
+    assert sorted(map(tuple, got.collect())) == sql_rows(folder, registry.oracle_sql()[name])
+
+
+def test_rows_of_the_table_count(spark, small, tmp_path):
+    load(spark, small, "lineitem").limit(2000).coalesce(1).write.parquet(f"{tmp_path}/lineitem.parquet")
+    assert {r["n"] for r in registry.queries()["analysis_buckets"](spark, str(tmp_path)).collect()} == {2000}
+    assert {r["n"] for r in registry.queries()["workload_table_buckets"](spark, str(tmp_path)).collect()} == {2000}
+
 
 def test_inputs_together_are_inputs_alone(spark, small):
     """One operator for each input, side by side, counts what it counts alone; no table is staged."""
