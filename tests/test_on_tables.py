@@ -35,3 +35,27 @@ def test_inputs_together_are_inputs_alone(spark, small):
     together = workloads.sieved_together(spark, [(workloads.share_of(df, s), by, 90, 21, b) for s in (0.25, 1.0) for b in (0, 1, 50)])
     alone = [workloads.sieved(workloads.part_of(df, s)[0], by, 90, 21, b) for s in (0.25, 1.0) for b in (0, 1, 50)]
     assert [(c["spilled"], c["runs"], c["rows_in"]) for c in together] == [(c["spilled"], c["runs"], c["rows_in"]) for c in alone]
+
+
+def input_of_stages(spark):
+    """For each stage that Spark has run in this session, the bytes and records of input that its tasks have read."""
+    sc, gateway = spark.sparkContext._jsc.sc(), spark.sparkContext._gateway
+    sc.listenerBus().waitUntilEmpty()
+    stages = sc.statusStore().stageList(None, False, False, gateway.new_array(gateway.jvm.double, 0), gateway.jvm.java.util.ArrayList())
+    return {(x.stageId(), x.attemptId()): (x.inputBytes(), x.inputRecords()) for x in (stages.apply(i) for i in range(stages.size()))}
+
+
+READING = ["workload_table_buckets"]
+
+
+@pytest.mark.parametrize("name", READING)
+def test_tasks_read_another_table(spark, small, tmp_path, name):
+    """2,000 rows, ten years later: Spark's tasks read them all from the file, and sizes, places and keys are those that SQL finds there. Whether real runs are near ideal ones is left out: so few rows
+    have runs of two."""
+    duckdb.connect().execute(f"COPY (SELECT * REPLACE (l_shipdate + INTERVAL 10 YEAR AS l_shipdate) FROM '{small}/lineitem.parquet' LIMIT 2000) TO '{tmp_path}/lineitem.parquet' (FORMAT parquet)")
+    before, columns = input_of_stages(spark), 3 if name.startswith("workload_") else None
+    got = registry.queries()[name](spark, str(tmp_path)).collect()
+    of_files = [records for stage, (size, records) in input_of_stages(spark).items() if stage not in before and size > 0]
+    assert sum(of_files) >= 2000
+    assert sorted(tuple(r)[:columns] for r in got) == sorted(r[:columns] for r in sql_rows(tmp_path, registry.oracle_sql()[name]))
+    assert max(r["n"] for r in got) == 2000
