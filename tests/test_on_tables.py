@@ -45,7 +45,7 @@ def input_of_stages(spark):
     return {(x.stageId(), x.attemptId()): (x.inputBytes(), x.inputRecords()) for x in (stages.apply(i) for i in range(stages.size()))}
 
 
-READING = ["workload_table_buckets", "workload_table_input", "workload_table_input_median", "analysis_input", "analysis_input_median"]
+READING = ["workload_table_buckets", "workload_table_input", "workload_table_input_median", "analysis_input", "analysis_input_median", "analysis_output"]
 
 
 @pytest.mark.parametrize("name", READING)
